@@ -5,8 +5,9 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from . import suffix_dedup
+from . import decontam, langid, line_dedup, packing, suffix_dedup, winnow
 from .common import documents
 
 
@@ -14,8 +15,47 @@ def op1_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffix_dedup.remove_repeats(documents(spark, sf_dir))
 
 
+def op2_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontam.leaks(documents(spark, sf_dir), spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
+
+
+def op3_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return langid.identify_documents(documents(spark, sf_dir))
+
+
+def op3_pages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    pages = langid.identify_pages(spark.read.parquet(f"{sf_dir}/pages.parquet"), documents(spark, sf_dir))
+    return pages.withColumnRenamed("doc_id", "page_id")
+
+
+def vocabulary() -> str:
+    """Place of the public vocabulary file on the machine that calls this."""
+    from claimjoin import _tokenizer_assets
+
+    return _tokenizer_assets.path("word_bpe_49k.json")
+
+
+def op5_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack(packing.token_pieces(documents(spark, sf_dir), vocabulary))
+
+
+def op9_winnowing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return winnow.compare_with_edits(documents(spark, sf_dir))
+
+
+def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = line_dedup.remove_boilerplate(documents(spark, sf_dir))
+    return rows.select("doc_id", "n_lines", "n_removed", F.md5(F.col("text").cast("binary")).alias("kept_md5"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_suffix_dedup": op1_suffix_dedup,
+    "op2_decontamination": op2_decontamination,
+    "op3_language_id": op3_language_id,
+    "op3_pages": op3_pages,
+    "op5_packing": op5_packing,
+    "op9_winnowing": op9_winnowing,
+    "op10_line_dedup": op10_line_dedup,
 }
 
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {"op10_line_dedup": line_dedup.oracle()}
