@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontam, langid, line_dedup, packing, suffix_dedup, winnow
+from . import decontam, jaccard, langid, line_dedup, packing, suffix_dedup, winnow
 from .common import documents
 
 
@@ -28,6 +28,10 @@ def op3_pages(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pages.withColumnRenamed("doc_id", "page_id")
 
 
+def op4_ngram_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard.near_classes(documents(spark, sf_dir)).select("doc_id", "class_id", "n_links")
+
+
 def vocabulary() -> str:
     """Place of the public vocabulary file on the machine that calls this."""
     from claimjoin import _tokenizer_assets
@@ -53,6 +57,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_decontamination": op2_decontamination,
     "op3_language_id": op3_language_id,
     "op3_pages": op3_pages,
+    "op4_ngram_jaccard": op4_ngram_jaccard,
     "op5_packing": op5_packing,
     "op9_winnowing": op9_winnowing,
     "op10_line_dedup": op10_line_dedup,
