@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontam, jaccard, langid, line_dedup, packing, suffix_dedup, winnow
+from . import decontam, fixity, jaccard, langid, line_dedup, packing, secrets, sharding, suffix_dedup, winnow
 from .common import documents
 
 
@@ -43,6 +43,18 @@ def op5_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(packing.token_pieces(documents(spark, sf_dir), vocabulary))
 
 
+def op6_fixity_audit(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return fixity.planted_audit(spark.read.parquet(f"{sf_dir}/pages.parquet"))
+
+
+def op7_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secrets.scan(documents(spark, sf_dir))
+
+
+def op8_histogram_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return sharding.shard_table(documents(spark, sf_dir))
+
+
 def op9_winnowing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return winnow.compare_with_edits(documents(spark, sf_dir))
 
@@ -59,8 +71,11 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op3_pages": op3_pages,
     "op4_ngram_jaccard": op4_ngram_jaccard,
     "op5_packing": op5_packing,
+    "op6_fixity_audit": op6_fixity_audit,
+    "op7_secret_scan": op7_secret_scan,
+    "op8_histogram_shards": op8_histogram_shards,
     "op9_winnowing": op9_winnowing,
     "op10_line_dedup": op10_line_dedup,
 }
 
-ORACLES: dict[str, str] = {"op10_line_dedup": line_dedup.oracle()}
+ORACLES: dict[str, str] = {"op6_fixity_audit": fixity.oracle(), "op10_line_dedup": line_dedup.oracle()}

@@ -76,13 +76,26 @@ def _anchors(width: int):
                 lo, hi, at, outer, inner = anchor_spans(data[offsets[i] : offsets[j]], off, width)
                 doc = np.searchsorted(off, lo, "right") - 1
                 base = off[doc]
-                # a row that its own document repeats counts twice at its first place and not at the others
+                # what a document repeats itself counts twice at its first place; its other places are
+                # settled and leave the passes as merged runs, each under a leading digit of its own
                 order = np.lexsort((lo, inner, outer, doc))
-                new = np.r_[True, (np.diff(doc[order]) != 0) | (np.diff(outer[order].view(np.int64)) != 0) | (np.diff(inner[order].view(np.int64)) != 0)] if len(lo) else np.zeros(0, bool)
-                times = np.zeros(len(lo), np.int32)
+                same = (doc[order][1:] == doc[order][:-1]) & (outer[order][1:] == outer[order][:-1]) & (inner[order][1:] == inner[order][:-1])
+                new = np.r_[np.ones(min(1, len(lo)), bool), ~same]
                 group = np.cumsum(new) - 1
-                times[order] = np.where(new, np.minimum(np.bincount(group, minlength=0)[group], 2), 0) if len(lo) else 0
-                yield pa.record_batch([pa.array(x) for x in (keys[i:j][doc], (lo - base).astype(np.int32), (hi - base).astype(np.int32), (at - base).astype(np.int32), outer.view(np.int64), inner.view(np.int64), times)], names=["key", "lo", "hi", "at", "outer", "inner", "times"])
+                times = np.zeros(len(lo), np.int32)
+                times[order] = np.where(new, np.minimum(np.bincount(group)[group], 2), 0)
+                first = times > 0
+                own = np.flatnonzero(~first)
+                start = np.flatnonzero(np.r_[True, (lo[own][1:] > hi[own][:-1] + 1) | (doc[own][1:] != doc[own][:-1])]) if len(own) else own
+                run_lo, run_hi, run_doc = lo[own][start], hi[own][np.r_[start[1:] - 1, len(own) - 1].astype(np.int64)] if len(own) else lo[own], doc[own][start]
+                alone = mix(_u(run_lo) + _C2 * keys[i:j][run_doc].astype(np.int64).view(np.uint64))
+                parts = (
+                    (doc[first], lo[first], hi[first], at[first], outer[first], inner[first], times[first]),
+                    (run_doc, run_lo, run_hi, run_lo, alone, alone, np.full(len(run_lo), 2, np.int32)),
+                )
+                for d, x_lo, x_hi, x_at, x_outer, x_inner, x_times in parts:
+                    base = off[d]
+                    yield pa.record_batch([pa.array(x) for x in (keys[i:j][d], (x_lo - base).astype(np.int32), (x_hi - base).astype(np.int32), (x_at - base).astype(np.int32), x_outer.view(np.int64), x_inner.view(np.int64), x_times)], names=["key", "lo", "hi", "at", "outer", "inner", "times"])
 
     return run
 
