@@ -32,9 +32,22 @@ CACHE_ENTRIES = 400_000
 #: Texts with these go through the tokenizer whole: marker strings, characters
 #: that Python and the tokenizer separate differently, and context-cased letters.
 _WHOLE = re.compile("<\\||[\x1c-\x1fΣİ]")
+#: Pieces of these characters only are split here as the pre-tokenizer splits them; all others go to it.
+_PLAIN = re.compile("[!-~\u00c0-\u024f]+")
+_PARTS = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[^\W\d_]+|\d|(?:[^\w]|_)+")
 _ENCODERS: dict[str, "Encoder"] = {}
 
 
+def _byte_letters() -> dict[int, str]:
+    """The printable letter that byte-level vocabularies use for each byte."""
+    plain = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    rest = [b for b in range(256) if b not in plain]
+    return {b: chr(b) for b in plain} | {b: chr(256 + n) for n, b in enumerate(rest)}
+
+
+_LETTERS = _byte_letters()
+
+
 class Encoder:
     """Exact ids of a word-level tokenizer with a cache of white-space separated pieces.
 
@@ -46,21 +59,35 @@ class Encoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
+        self.model = self.tokenizer.model
         self.cache: dict[str, bytes] = {}
+        self.parts: dict[str, bytes] = {}
 
     def _ids(self, texts: list[str]) -> list[bytes]:
         return [np.asarray(e.ids, "<u4").tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
 
+    def _part(self, part: str) -> bytes:
+        spelt = part if part.isascii() else "".join(map(_LETTERS.__getitem__, part.encode()))
+        found = self.parts[part] = np.asarray([t.id for t in self.model.tokenize(spelt)], "<u4").tobytes()
+        return found
+
+    def _learn(self, pieces: list[str]) -> None:
+        cache, known, rest = self.cache, self.parts, []
+        for piece in pieces:
+            if _PLAIN.fullmatch(piece):
+                cache[piece] = b"".join([known.get(x) or self._part(x) for x in _PARTS.findall(piece.lower())])
+            else:
+                rest.append(piece)
+        cache.update(zip(rest, self._ids(rest), strict=True))
+
     def batch(self, texts: list[str]) -> list[bytes]:
         """Little-endian 32-bit ids of each text."""
         split = [None if _WHOLE.search(t) else t.split() for t in texts]
         if len(self.cache) > CACHE_ENTRIES:
             self.cache.clear()
+            self.parts.clear()
         cache = self.cache
-        missing = list({p for s in split if s for p in s}.difference(cache))
-        for i in range(0, len(missing), 4096):
-            part = missing[i : i + 4096]
-            cache.update(zip(part, self._ids(part), strict=True))
+        self._learn(list({p for s in split if s for p in s}.difference(cache)))
         whole = iter(self._ids([t for t, s in zip(texts, split, strict=True) if s is None]))
         return [next(whole) if s is None else b"".join(map(cache.__getitem__, s)) for s in split]
 
