@@ -688,7 +688,12 @@ def _lookups(spark, d):
     return retry.attempts(fixtures.w1_matched(spark, d), "arr_a_us", "p_arrival_us", BACKOFF).select("fid", "ref", "f_ts_us", "p_arrival_us", F.col("try_us").alias("at_us"))
 
 
-ONE_NODE = F.lit("c0")
+
+
+def one_node():
+    return F.lit("c0")
+
+
 SIZES = [16, 64, 256, 1024]
 FIFO_SQL = f"""{RACE}, rk AS (SELECT pid, p_arrival_us AS ia, row_number() OVER (ORDER BY p_arrival_us, pid) AS rank FROM w1p),
 ev AS (SELECT ia AS t, 0 AS kind, 0 AS fid FROM rk UNION ALL SELECT ta, 1, fid FROM wr),
@@ -698,16 +703,18 @@ ff AS (SELECT w.fid, w.ta, w.ref, w.f_ts_us, w.p_arrival_us, s.seen - r.rank AS
 
 @query("k3_fifo", f"WITH {FIFO_SQL} SELECT count(*) AS n, " + ", ".join(f"CAST(sum(CASE WHEN behind < {c} THEN 1 ELSE 0 END) AS BIGINT) AS hits_{c}" for c in SIZES) + " FROM ff")
 def _(spark, d):
-    hits = cache.fifo(fixtures.w1_primary(spark, d), _lookups(spark, d), ONE_NODE, SIZES)
+    hits = cache.fifo(fixtures.w1_primary(spark, d), _lookups(spark, d), one_node(), SIZES)
     return n(hits, *[F.sum(F.col(f"hit_{c}").cast("long")).alias(f"hits_{c}") for c in SIZES])
 
 
-RING_NODE = assign(stable_hash(None, "pid"), ring(NODES))
+
+def ring_node():
+    return assign(stable_hash(None, "pid"), ring(NODES))
 
 
 @query("k4_lru")
 def _(spark, d):
-    hits = cache.lru(fixtures.w1_primary(spark, d), _lookups(spark, d), RING_NODE, 64)
+    hits = cache.lru(fixtures.w1_primary(spark, d), _lookups(spark, d), ring_node(), 64)
     return hits.groupBy("node").agg(F.count("*").alias("lookups"), F.sum(F.col("hit").cast("long")).alias("hits"))
 
 
@@ -719,7 +726,7 @@ def _(spark, d):
 
 @query("k6_sharded_fifo")
 def _(spark, d):
-    hits = cache.fifo(fixtures.w1_primary(spark, d), _lookups(spark, d), RING_NODE, 64)
+    hits = cache.fifo(fixtures.w1_primary(spark, d), _lookups(spark, d), ring_node(), 64)
     return n(hits, F.sum(F.col("hit").cast("long")).alias("hits"))
 
 
@@ -760,7 +767,7 @@ def _(spark, d):
 
 @query("k12_tiered", f"WITH {FIFO_SQL} SELECT CASE WHEN behind < 256 THEN 'CACHE' ELSE 'INDEX' END AS tier, count(*) AS n FROM ff GROUP BY 1 UNION ALL SELECT 'NONE', count(*) FROM w1f WHERE ref IS NULL")
 def _(spark, d):
-    hits = cache.fifo(fixtures.w1_primary(spark, d), _lookups(spark, d), ONE_NODE, 256)
+    hits = cache.fifo(fixtures.w1_primary(spark, d), _lookups(spark, d), one_node(), 256)
     asked = fixtures.w1_foreign(spark, d).select("fid", "ref", "f_ts_us")
     return tiered.get(asked, fixtures.w1_primary(spark, d), hits).groupBy("tier").agg(F.count("*").alias("n"))
 
@@ -773,7 +780,7 @@ def _(spark, d):
 @query("k14_hits", f"WITH {FIFO_SQL} SELECT {day_sql('f_ts_us')} AS step, count(*) AS lookups, CAST(sum(CASE WHEN behind >= 256 THEN 1 ELSE 0 END) AS BIGINT) AS second FROM ff GROUP BY 1")
 def _(spark, d):
     look = _lookups(spark, d)
-    hits = cache.fifo(fixtures.w1_primary(spark, d), look, ONE_NODE, 256)
+    hits = cache.fifo(fixtures.w1_primary(spark, d), look, one_node(), 256)
     t = tiered.get(look.select("fid", "ref", "f_ts_us"), fixtures.w1_primary(spark, d), hits).withColumn("at_us", F.col("f_ts_us") - DAY0)
     return tiered.traffic(t, "at_us", DAY_US)
 
@@ -894,11 +901,11 @@ def _(spark, d):
 def _(spark, d):
     p = fixtures.w1_primary(spark, d)
     look = _lookups(spark, d)
-    return measures.io_saved(look, cache.fifo(p, look, ONE_NODE, 256), p, 65536)
+    return measures.io_saved(look, cache.fifo(p, look, one_node(), 256), p, 65536)
 
 
 @query("m22_hits_vs_traffic", f"WITH {FIFO_SQL} SELECT thin, count(*) AS lookups, CAST(sum(CASE WHEN behind >= 256 THEN 1 ELSE 0 END) AS BIGINT) AS second FROM ff, (VALUES (1), (2), (4)) v(thin) WHERE {h('thin', 'fid')} % thin = 0 GROUP BY 1")
 def _(spark, d):
-    hits = cache.fifo(fixtures.w1_primary(spark, d), _lookups(spark, d), ONE_NODE, 256)
+    hits = cache.fifo(fixtures.w1_primary(spark, d), _lookups(spark, d), one_node(), 256)
     each = hits.withColumn("thin", F.explode(F.array(F.lit(1), F.lit(2), F.lit(4)))).where(stable_hash("thin", "fid") % F.col("thin") == 0)
     return each.groupBy("thin").agg(F.count("*").alias("lookups"), F.sum((~F.col("hit")).cast("long")).alias("second"))

@@ -19,7 +19,7 @@ OUT = StructType([StructField("fid", LongType()), StructField("ref", LongType())
 class Pairing(StatefulProcessor):
     """Input rows: ``key`` (the reference), ``side`` (p or f), ``id``, ``at_us``, ``value``."""
 
-    def __init__(self, ttl_ms: int, orphan_ms: int):
+    def __init__(self, ttl_ms: int | None, orphan_ms: int):
         self.ttl_ms, self.orphan_ms = ttl_ms, orphan_ms
 
     def init(self, handle: StatefulProcessorHandle) -> None:
@@ -62,8 +62,13 @@ class Pairing(StatefulProcessor):
         pass
 
 
-def keyed_join(foreign: DataFrame, primary: DataFrame, ttl_ms: int = 3 * 86_400_000, orphan_ms: int = 0) -> DataFrame:
-    """``foreign``: ``fid, ref``; ``primary``: ``pid, value``. Null references never become one giant key."""
+def keyed_join(foreign: DataFrame, primary: DataFrame, ttl_ms: int | None = 3 * 86_400_000, orphan_ms: int = 0) -> DataFrame:
+    """``foreign``: ``fid, ref``; ``primary``: ``pid, value``. Null references never become one giant key.
+
+    State expiry and orphan timers follow processing time, which keeps a query running
+    for good; with neither (``ttl_ms`` None, ``orphan_ms`` 0) it ends with its input.
+    """
+    timed = "ProcessingTime" if ttl_ms or orphan_ms else "None"
     f = foreign.where("ref is not null").select(F.col("ref").alias("key"), F.lit("f").alias("side"), F.col("fid").alias("id"), F.lit(None).cast("string").alias("value"))
     p = primary.select(F.col("pid").alias("key"), F.lit("p").alias("side"), F.col("pid").alias("id"), F.col("value").cast("string").alias("value"))
-    return f.unionByName(p).groupBy("key").transformWithState(statefulProcessor=Pairing(ttl_ms, orphan_ms), outputStructType=OUT, outputMode="Append", timeMode="ProcessingTime")
+    return f.unionByName(p).groupBy("key").transformWithState(statefulProcessor=Pairing(ttl_ms, orphan_ms), outputStructType=OUT, outputMode="Append", timeMode=timed)
