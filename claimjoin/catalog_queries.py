@@ -10,7 +10,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from . import audit, baselines, fixtures, ids, measures
+from . import audit, baselines, fixtures, ids, measures, user_queries
 from .feeder import files, retry, throttle
 from .hashing import assign, ring, stable_hash
 from .io.catalog import micros, table
@@ -20,8 +20,8 @@ from .lookup import cache, sparse, tiered
 from .pairing import hooks, join, losses, multi, sites
 from .spec import DAY_US, MICROS, JoinConfig, RetryPolicy, StreamSpec
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
-ORACLES: dict[str, str] = {}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = dict(user_queries.QUERIES)
+ORACLES: dict[str, str] = dict(user_queries.ORACLES)
 
 
 def query(name: str, sql: str | None = None):
