@@ -7,7 +7,8 @@ up to the file's root, and file roots make the nodes above them, up to one root.
 Two replicas are compared from the root down: of each level only children of
 mismatching nodes are looked at, so an intact branch is never opened.
 
-Null urls and bodies are empty ones; a null page id counts as -1. Repeated ids get
+Null urls and bodies are empty ones; a null page id counts as -1, and all ids below
+0 share the first file. Repeated ids get
 a record each, in the order of their content. An empty archive has no node. Further
 columns are ignored.
 """
@@ -39,7 +40,7 @@ def records(pages: DataFrame, pages_per_file: int = PAGES_PER_FILE) -> DataFrame
         F.octet_length("html").cast("string"),
         F.lit("\r\n\r\n"),
     )
-    rows = rows.select("page_id", F.floor(F.col("page_id") / pages_per_file).cast("long").alias("file_no"), F.concat(head, "html", F.lit("\r\n\r\n")).cast("binary").alias("record"))
+    rows = rows.select("page_id", F.greatest(F.lit(0), F.floor(F.col("page_id") / pages_per_file)).cast("long").alias("file_no"), F.concat(head, "html", F.lit("\r\n\r\n")).cast("binary").alias("record"))
     rows = rows.withColumn("length", F.octet_length("record").cast("long"))
     order = Window.partitionBy("file_no").orderBy("page_id", "length", "record")
     return rows.select("file_no", (F.row_number().over(order) - 1).cast("long").alias("record_no"), "page_id", (F.sum("length").over(order.rowsBetween(Window.unboundedPreceding, 0)) - F.col("length")).alias("offset"), "length", "record")
@@ -57,7 +58,7 @@ def tree(leaf: DataFrame, pages_per_file: int = PAGES_PER_FILE) -> list[DataFram
     joined = lambda: F.sha2(F.concat_ws("", F.transform(F.array_sort(F.collect_list(F.struct("node", "digest"))), lambda x: F.concat(x["node"].cast("string"), F.lit(":"), x["digest"], F.lit(";")))), 256).alias("digest")
 
     def up(level: DataFrame) -> DataFrame:
-        return level.withColumn("_p", F.floor(F.col("node") / FANOUT).cast("long")).groupBy("file_no", F.col("_p")).agg(joined()).withColumnRenamed("_p", "node")
+        return written(level.withColumn("_p", F.floor(F.col("node") / FANOUT).cast("long")).groupBy("file_no", F.col("_p")).agg(joined()).withColumnRenamed("_p", "node"), "fixity-level")
 
     # levels inside files: enough for a file of pages_per_file records, and as many as repeated ids ask for
     most = leaf.agg(F.max("record_no")).first()[0]
@@ -65,7 +66,8 @@ def tree(leaf: DataFrame, pages_per_file: int = PAGES_PER_FILE) -> list[DataFram
     while span <= (most or 0):
         levels.append(up(levels[-1]))
         span *= FANOUT
-    levels.append(levels[-1].groupBy("file_no").agg(joined()).select(F.lit(None).cast("long").alias("file_no"), F.col("file_no").alias("node"), "digest"))
+    roots = levels[-1].groupBy("file_no").agg(joined()).select(F.lit(None).cast("long").alias("file_no"), F.col("file_no").alias("node"), "digest")
+    levels.append(written(roots, "fixity-level"))
     low, high = leaf.agg(F.min("file_no"), F.max("file_no")).first()
     while low is not None and low != high:
         levels.append(up(levels[-1]))
@@ -97,7 +99,7 @@ def audit(mine: DataFrame, theirs: DataFrame, pages_per_file: int = PAGES_PER_FI
         x, y = a[level], b[level]
         if bad is not None:
             x, y = (_children(f, bad) for f in (x, y))
-        bad = _differing(x, y)
+        bad = written(_differing(x, y), "fixity-bad")
     return _leaf_faults(mine, theirs, bad)
 
 
