@@ -121,7 +121,8 @@ def _sets(similarity: float, runs: int):
                         chosen.append((h[hit] & ~np.uint64(63)) | np.uint64(r))
                     d, c = np.concatenate(chosen_doc), np.concatenate(chosen)
                     order = np.argsort(d, kind="stable")
-                    levels.append(_grouped(d[order], n, c[order].view(np.int64)))
+                    # deeper tokens only tell apart the sets of one bucket: 32 bits of them do
+                    levels.append(_grouped(d[order], n, c[order].view(np.int64) if level == 0 else c[order].astype(np.uint32).view(np.int32)))
                 yield pa.record_batch(
                     [keys.slice(i, n), ids.slice(i, n), pa.array(sig[0]), pa.array(sig[1]), pa.array(size.astype(np.int32)), pa.array([x.tobytes() for x in bytes_], pa.binary()), *levels],
                     names=["key", "doc_id", "sig1", "sig2", "size", "sketch", "c1", "c2", "c3"],
@@ -130,7 +131,7 @@ def _sets(similarity: float, runs: int):
     return run
 
 
-SET_ROW = "key long, doc_id long, sig1 long, sig2 long, size int, sketch binary, c1 array<long>, c2 array<long>, c3 array<long>"
+SET_ROW = "key long, doc_id long, sig1 long, sig2 long, size int, sketch binary, c1 array<long>, c2 array<int>, c3 array<int>"
 
 
 class Forest:
@@ -153,10 +154,19 @@ class Forest:
         return True
 
 
-def _spanning(plausible: np.ndarray, ids: np.ndarray, more: np.ndarray) -> Iterator[tuple[int, int]]:
-    """Edges of a spanning forest of the plausible pairs (rows ``ids`` against ``more``)."""
-    names = np.unique(np.concatenate([ids, more]))
+def _spanning(plausible: np.ndarray, ids: np.ndarray, more: np.ndarray, roots: tuple[np.ndarray, np.ndarray] | None = None) -> Iterator[tuple[int, int]]:
+    """Edges of a spanning forest of the plausible pairs (rows ``ids`` against ``more``).
+
+    Members that are known to be in one component (``roots``) need no edge between them.
+    """
+    names, at = np.unique(np.concatenate([ids, more]), return_index=True)
     forest = Forest(len(names))
+    if roots is not None:
+        known = np.concatenate(roots)[at]
+        plausible = plausible & (roots[0][:, None] != roots[1][None, :])
+        _, first, same = np.unique(known, return_index=True, return_inverse=True)
+        for k, r in enumerate(first[same].tolist()):
+            forest.join(k, r)
     a, b = np.nonzero(plausible)
     left, right = np.searchsorted(names, ids), np.searchsorted(names, more)
     for x, y in zip(left[a].tolist(), right[b].tolist(), strict=True):
@@ -186,8 +196,9 @@ def _bucket_edges(similarity: float):
         ids = rows["set"].to_numpy(np.int64)
         sketch = np.frombuffer(b"".join(rows["sketch"]), np.uint8).reshape(len(rows), BINS)
         side = rows["side"].to_numpy()
+        root = rows["root"].to_numpy(np.int64)
         a, b = side <= 0, (side == 0) | (side > 0)
-        return list(_spanning(_plausible(sketch[a], size[a], sketch[b], size[b], similarity), ids[a], ids[b]))
+        return list(_spanning(_plausible(sketch[a], size[a], sketch[b], size[b], similarity), ids[a], ids[b], (root[a], root[b])))
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         rest: pd.DataFrame | None = None
@@ -228,25 +239,70 @@ def _dealt(rows: DataFrame, group: str, columns: list[str]) -> DataFrame:
     return rows.select(F.col(group).alias("bucket"), "part", "side", *columns).repartition("bucket", "part").sortWithinPartitions("bucket", "part", "side", "set")
 
 
-def loose_edges(sets: DataFrame, similarity: float, bucket: int) -> DataFrame:
-    """Plausible pairs, as spanning forests of all buckets."""
+def _pivot_edges(similarity: float):
+    """Plausible ones of the listed pairs ``set, size, sketch`` and ``pivot, p_size, p_sketch``."""
+
+    def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for frame in frames:
+            if not len(frame):
+                continue
+            a, b = (np.frombuffer(b"".join(frame[c]), np.uint8).reshape(len(frame), BINS) for c in ("sketch", "p_sketch"))
+            either = np.maximum(((a > 0) | (b > 0)).sum(axis=1), 1)
+            same = ((a == b) & (a > 0)).sum(axis=1)
+            x, y = frame["size"].to_numpy(np.int64), frame["p_size"].to_numpy(np.int64)
+            ok = (same / either >= similarity - 4 * np.sqrt(similarity * (1 - similarity) / either)) & (np.minimum(x, y) >= similarity * np.maximum(x, y) - 1e-9)
+            if ok.any():
+                yield pd.DataFrame({"a": frame["set"].to_numpy()[ok], "b": frame["pivot"].to_numpy()[ok]})
+
+    return run
+
+
+def loose_edges(sets: DataFrame, similarity: float, bucket: int, block: int = 1024) -> DataFrame:
+    """Plausible pairs, as spanning forests of all buckets.
+
+    Only ids travel until a bucket is known to have company; sketches and deeper
+    tokens are fetched for those rows alone. Members of a large bucket are first
+    compared with its least member, one comparison each: a large group of near copies
+    becomes one component that way, and a bucket within one component has nothing
+    left to find. Only the other large buckets are split, and at last compared in blocks.
+    """
+    level = sets.select("set", F.explode("c1").alias("b"))
     carried = ["set", "size", "sketch"]
-    level = sets.select(*carried, "c2", "c3", F.explode("c1").alias("b"))
-    found = None
+    found, roots = None, None
     for depth in range(1, LEVELS + 1):
         counts = level.groupBy("b").agg(F.count("*").alias("members")).where("members > 1")
-        last = depth == LEVELS
-        small = level.join(counts if last else counts.where(F.col("members") <= bucket), "b").select("b", "members", *carried)
-        pairs = _dealt(_block_pairs(small, "b", bucket), "b", carried).mapInPandas(_bucket_edges(similarity), "a long, b long")
+        met = written(level.join(counts, "b"), "jaccard-level")
+        small = met.where(F.col("members") <= bucket)
+        big = met.where(F.col("members") > bucket).select("set", "b", "members")
+        if depth > 1:
+            big = _undecided(big, roots)
+        small = small.withColumn("root", F.col("set"))
+        if depth == LEVELS:
+            small = small.unionByName(big.join(roots.select(F.col("node").alias("set"), "root"), "set", "left").withColumn("root", F.coalesce("root", "set")))
+        pairs = _dealt(_block_pairs(small.join(sets.select(*carried), "set"), "b", max(bucket, block)), "b", [*carried, "root"]).mapInPandas(_bucket_edges(similarity), "a long, b long")
         found = pairs if found is None else found.unionByName(pairs)
-        if not last:
-            big = level.join(counts.where(F.col("members") > bucket).select("b"), "b", "left_semi")
-            same_run = F.filter(f"c{depth + 1}", lambda t: t.bitwiseAND(F.lit(63)) == F.col("b").bitwiseAND(F.lit(63)))
-            path = F.shiftleft(F.shiftright(F.xxhash64("b", "_t"), 6), 6).bitwiseOR(F.col("b").bitwiseAND(F.lit(63)))
-            level = big.withColumn("_t", F.explode(same_run)).withColumn("b", path).drop("_t")
+        if depth == 1:
+            pivots = big.groupBy("b").agg(F.min("set").alias("pivot"))
+            listed = big.join(pivots, "b").where("set <> pivot").select("set", "pivot").distinct()
+            listed = listed.join(sets.select(*carried), "set").join(sets.select(F.col("set").alias("pivot"), F.col("size").alias("p_size"), F.col("sketch").alias("p_sketch")), "pivot")
+            found = written(found.unionByName(listed.mapInPandas(_pivot_edges(similarity), "a long, b long")).distinct(), "jaccard-edges")
+            roots = components(found, "jaccard-first")
+            big = _undecided(big, roots)
+        if depth < LEVELS:
+            run = lambda c: c.cast("long").bitwiseAND(F.lit(63))
+            big = big.select("set", "b").join(sets.select("set", F.col(f"c{depth + 1}").alias("_c")), "set")
+            big = big.withColumn("_t", F.explode(F.filter("_c", lambda t: run(t) == run(F.col("b")))))
+            level = big.select("set", F.shiftleft(F.shiftright(F.xxhash64("b", "_t"), 6), 6).bitwiseOR(run(F.col("b"))).alias("b"))
     return found.distinct()
 
 
+def _undecided(big: DataFrame, roots: DataFrame) -> DataFrame:
+    """Rows of the buckets whose members are not all in one component."""
+    placed = big.join(roots.select(F.col("node").alias("set"), "root"), "set", "left").withColumn("root", F.coalesce("root", "set"))
+    mixed = placed.groupBy("b").agg(F.min("root").alias("_x"), F.max("root").alias("_y")).where("_x <> _y").select("b")
+    return big.join(mixed, "b", "left_semi")
+
+
 def components(edges: DataFrame, name: str) -> DataFrame:
     """``node, root``: the least node of each node's component, over edges ``a, b``.
 
@@ -269,26 +325,18 @@ def components(edges: DataFrame, name: str) -> DataFrame:
     return now.select(F.col("a").alias("node"), F.col("b").alias("root")).unionByName(now.select(F.col("b").alias("node"), F.col("b").alias("root")).distinct())
 
 
-def _encoded_sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        data, offsets = as_binary(batch.column("_text"))
-        rest = [k for k, f in enumerate(batch.schema) if f.name != "_text"]
-        for i, j in chunks(offsets):
-            value, at = shingle_sets(data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i])
-            tokens = pa.array([value[a:b].tobytes() for a, b in zip(at[:-1], at[1:], strict=True)], pa.binary())
-            yield pa.record_batch([*[batch.column(k).slice(i, j - i) for k in rest], tokens], names=[*[batch.schema.names[k] for k in rest], "tokens"])
-
-
 def _exact(similarity: float):
     """Links by number and a spanning forest, of block pairs whose rows come together."""
 
     def compare(rows: pd.DataFrame) -> Iterator[tuple]:
         side = rows["side"].to_numpy()
         ids, copies = rows["set"].to_numpy(np.int64), rows["copies"].to_numpy(np.int64)
-        sets = [np.frombuffer(x, np.uint64) for x in rows["tokens"]]
+        texts = rows["data"].tolist()
+        value, at = shingle_sets(np.frombuffer(b"".join(texts), np.uint8), np.r_[0, np.cumsum([len(x) for x in texts])])
+        sets = [value[x:y] for x, y in zip(at[:-1].tolist(), at[1:].tolist(), strict=True)]
         size = np.array([len(x) for x in sets], np.int64)
         owner = np.repeat(np.arange(len(sets)), size)
-        _, column = np.unique(np.concatenate(sets), return_inverse=True) if len(owner) else (None, np.zeros(0, np.int64))
+        _, column = np.unique(value, return_inverse=True)
         a, b = np.flatnonzero(side <= 0), np.flatnonzero((side == 0) | (side > 0))
         common = np.zeros((len(a), len(b)), np.float32)
         row_a, row_b = np.full(len(sets), -1), np.full(len(sets), -1)
@@ -348,13 +396,12 @@ def near_classes(docs: DataFrame, similarity: float = 0.8, recall: float = 0.999
     sets = filled.groupBy("sig1", "sig2").agg(F.min("key").alias("set"), F.count("*").alias("copies"), F.first("size").alias("size"), F.min(F.struct("key", "sketch", "c1", "c2", "c3")).alias("x"))
     sets = sets.select("sig1", "sig2", "set", "copies", "size", "x.sketch", "x.c1", "x.c2", "x.c3")
     sets = written(sets, "jaccard-distinct")
-    loose = components(loose_edges(sets, similarity, bucket), "jaccard-loose")
+    loose = components(loose_edges(sets, similarity, bucket, 4 * block), "jaccard-loose")
     loose = written(loose.join(sets.select(F.col("set").alias("node"), "copies"), "node"), "jaccard-groups")
     sizes = loose.groupBy("root").agg(F.count("*").alias("members"))
     grouped = loose.join(sizes, "root").select(F.col("node").alias("set"), "root", "copies", "members")
-    content = texts.select(F.col("key").alias("set"), "_text").join(grouped, "set").dropDuplicates(["set"])
-    encoded = content.select("set", "root", "copies", "members", "_text").mapInArrow(_encoded_sets, "set long, root long, copies long, members long, tokens binary")
-    exact = written(_dealt(_block_pairs(encoded, "root", block), "root", ["set", "copies", "tokens"]).mapInPandas(_exact(similarity), "a long, b long, links long"), "jaccard-exact")
+    content = texts.select(F.col("key").alias("set"), F.col("_text").alias("data")).join(grouped, "set").dropDuplicates(["set"])
+    exact = written(_dealt(_block_pairs(content, "root", block), "root", ["set", "copies", "data"]).mapInPandas(_exact(similarity), "a long, b long, links long"), "jaccard-exact")
     links = exact.where("links > 0").groupBy(F.col("a").alias("set")).agg(F.sum("links").alias("others"))
     classes = components(exact.where("links = 0").select("a", "b"), "jaccard-classes")
     of_set = sets.select("sig1", "sig2", "set", "copies").join(links, "set", "left").join(classes.withColumnRenamed("node", "set"), "set", "left")
