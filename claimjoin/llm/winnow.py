@@ -107,8 +107,10 @@ def compare_with_edits(docs: DataFrame) -> DataFrame:
     successor's place and hands the successor's needed prefix back.
     """
     texts = docs.select("doc_id", doc_key().alias("_key"), F.coalesce("text", F.lit("")).alias("_text"))
-    lent = texts.dropDuplicates(["_key"]).join(successors(docs), "_key")
-    lent = winnowed(lent, "_text", "_fp").select(F.col("prev_key").alias("_key"), F.substring(F.col("_text"), F.lit(1), F.col("prev_half")).alias("_lent"), hashes(F.col("_fp")).alias("_next_set"))
+    # next_id keeps the columns of both uses of the texts equal, so their exchange is shared
+    lent = texts.join(successors(docs), "_key")
+    lent = winnowed(lent, "_text", "_fp").select(F.col("prev_key").alias("_key"), F.col("doc_id").alias("next_id"), F.substring(F.col("_text"), F.lit(1), F.col("prev_half")).alias("_lent"), hashes(F.col("_fp")).alias("_next_set"))
+    lent = lent.groupBy("_key").agg(F.first(F.struct("next_id", "_lent", "_next_set")).alias("_x")).select("_key", "_x.*")
     rows = texts.join(lent, "_key").withColumn("n_chars", F.length("_text").cast("long"))
     rows = rows.withColumn("_edited", F.concat(F.substring(F.col("_text"), F.lit(1), F.col("n_chars").cast("int") - F.floor(F.col("n_chars") / 2).cast("int")), "_lent")).drop("_lent")
     rows = winnowed(rows, "_text", "_fp").drop("_text")
@@ -122,4 +124,5 @@ def compare_with_edits(docs: DataFrame) -> DataFrame:
         printed(F.col("_efp")).alias("edited_fingerprint"),
         likeness("_set", "_eset").alias("near_edited"),
         likeness("_set", "_next_set").alias("near_next"),
+        "next_id",
     )
