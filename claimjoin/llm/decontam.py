@@ -8,7 +8,9 @@ whole; each passage is a query. A block whose summed maxima stay below the
 threshold is skipped unread (weak AND over blocks); in the others every item is
 scored, and *all* items at or above the threshold are retrieved, not a top k. A
 retrieved pair is a leak if enough of the item's question and of its answer (its
-last sentence) occurs in the document as word grams.
+last sentence) occurs in the document as word grams. A part of fewer than ``GRAM``
+words is one gram of its own length, sought among the document's grams of that length;
+so an item that is only one or two words is found wherever these stand.
 
 The index is broadcast only up to ``INDEX_BYTES`` of item text; larger sets are
 split into shards of at most that size and each shard makes one pass.
@@ -129,6 +131,11 @@ def overlap(need: set, have: set) -> float:
     return len(need & have) / len(need) if need else 0.0
 
 
+def gram_size(need: set) -> int:
+    """Words of each gram of an item's part: fewer than ``GRAM`` if the part is shorter."""
+    return len(next(iter(need), ())) or GRAM
+
+
 def _searched(shared, threshold: float, question_min: float, answer_min: float):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         index: Index = shared.value
@@ -160,10 +167,16 @@ def _searched(shared, threshold: float, question_min: float, answer_min: float):
                 for q, t, s in zip(query.tolist(), item.tolist(), score.tolist(), strict=True):
                     pair = (owner[q], t)
                     best[pair] = max(best.get(pair, 0.0), s)
-                grams: dict[int, set] = {}
+                grams: dict[tuple[int, int], set] = {}
+
+                def share(k: int, need: set) -> float:
+                    at = (k, gram_size(need))
+                    if at not in grams:
+                        grams[at] = word_grams(held[k], at[1])
+                    return overlap(need, grams[at])
+
                 for (k, t), s in best.items():
-                    have = grams.setdefault(k, word_grams(held[k]))
-                    asked, answered = overlap(index.questions[t], have), overlap(index.answers[t], have)
+                    asked, answered = share(k, index.questions[t]), share(k, index.answers[t])
                     if asked >= question_min and answered >= answer_min:
                         out.append((ids[i + k], int(index.item_ids[t]), s, asked, answered))
             cols = list(zip(*out, strict=True)) or [()] * 5
