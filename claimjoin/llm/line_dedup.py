@@ -4,10 +4,13 @@ Every line (trimmed, not empty) is known by hash and length. Its sites go into a
 HyperLogLog sketch, which partial and final aggregation merge, so a line that a
 third of all documents hold is never gathered anywhere. A line whose estimate is
 clear of the threshold is decided by the sketch; a line near it gets an exact
-distinct count. Lines on at least ``min_sites`` sites leave every document in
-which they are at most ``max_share`` of the characters: a document that consists
-of such lines is a copy, not a page with boilerplate, and stays whole for
-near-duplicate removal.
+distinct count. Lines on at least ``min_sites`` sites leave the documents.
+
+With ``every`` (the pipeline) they leave every document. Only a text that has no
+other lines and that another id has too stays whole: it is a copy for near-duplicate
+removal, which keeps one of them. If no other id has it, it becomes empty. Without
+``every`` (the registered query, whose SQL demands it) they leave those documents
+only in which they are at most ``max_share`` of the characters.
 
 Null sites are one site. A null text stays null with no lines; an empty text has
 one empty line. Repeated rows have the same result. Empty tables give empty
@@ -45,7 +48,14 @@ def spread_lines(lines: DataFrame, min_sites: int, lg_k: int = 12) -> DataFrame:
     return sure.unionByName(exact.where(F.col("sites") >= min_sites).select("h", "len"))
 
 
-def remove_boilerplate(docs: DataFrame, min_sites: int = 8, max_share: float = 0.5) -> DataFrame:
+def copied_texts(docs: DataFrame) -> DataFrame:
+    """``_key`` of documents whose text another key has too, with ``_copy`` true."""
+    texts = docs.select(doc_key().alias("_key"), F.unhex(F.sha2("text", 256)).alias("_sha")).where("_sha is not null")
+    shared = texts.groupBy("_sha").agg(F.min("_key").alias("_least"), F.max("_key").alias("_most")).where("_least < _most")
+    return texts.join(shared, "_sha", "left_semi").select("_key").distinct().withColumn("_copy", F.lit(True))
+
+
+def remove_boilerplate(docs: DataFrame, min_sites: int = 8, max_share: float = 0.5, every: bool = False) -> DataFrame:
     """``docs`` with cleaned ``text`` and the columns ``n_lines`` and ``n_removed``."""
     docs = docs.drop("n_lines", "n_removed")
     lines = line_rows(docs)
@@ -53,7 +63,11 @@ def remove_boilerplate(docs: DataFrame, min_sites: int = 8, max_share: float = 0
     joined = docs.withColumn("_key", doc_key()).join(found, "_key", "left").withColumn("_lines", F.split("text", "\n"))
     size = lambda rows: F.aggregate(rows, F.lit(0), lambda total, x: total + F.length(F.trim(x)))
     kept = joined.withColumn("_kept", F.when(F.col("_hits").isNotNull(), F.filter("_lines", lambda _, i: ~F.array_contains("_hits", i))))
-    cut = F.col("_kept").isNotNull() & (size(F.col("_kept")) >= (1 - max_share) * size(F.col("_lines")))
+    if every:
+        kept = kept.join(copied_texts(docs), "_key", "left")
+        cut = F.col("_kept").isNotNull() & ((size(F.col("_kept")) > 0) | F.col("_copy").isNull())
+    else:
+        cut = F.col("_kept").isNotNull() & (size(F.col("_kept")) >= (1 - max_share) * size(F.col("_lines")))
     marked = kept.withColumn("_cut", F.coalesce(cut, F.lit(False)))
     return (
         marked.withColumn("text", F.when(F.col("_cut"), F.array_join("_kept", "\n")).otherwise(F.col("text")))

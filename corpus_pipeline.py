@@ -29,8 +29,8 @@ def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def dedup_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """All documents, without boilerplate lines; ``n_chars`` follows the text."""
-    kept = line_dedup.remove_boilerplate(docs)
+    """All documents, each without its boilerplate lines; ``n_chars`` follows the text."""
+    kept = line_dedup.remove_boilerplate(docs, every=True)
     return kept.withColumn("n_chars", F.length("text").cast("long")).select(*docs.columns)
 
 
