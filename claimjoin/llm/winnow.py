@@ -1,12 +1,14 @@
 """Document fingerprints by winnowing.
 
-The grams are ``GRAM`` consecutive words (all words if a text has fewer). Of every
-window of ``WINDOW`` grams the least hash is kept, the rightmost one on ties, with
-its position; so any passage of ``GRAM + WINDOW - 1`` words that two texts share
-leaves them a common fingerprint. Window minima take log2(``WINDOW``) pairwise
+The grams are ``GRAM`` consecutive characters (all characters if a text has fewer), in
+any script; a run of white space counts as one space. Of every window of ``WINDOW``
+grams the least hash is kept, the rightmost one on ties, with its position; so any
+passage of ``GRAM + WINDOW - 1`` characters that two texts share leaves them a common
+fingerprint. An edit keeps half of its text, so from twice that length on it is never
+wholly unlike; a shorter text may be. Window minima take log2(``WINDOW``) pairwise
 passes over the hash array, not one scan for each window.
 
-A null text counts as empty and has the single gram of its one empty word, so no
+A null text counts as empty and has the single gram of no characters, so no
 likeness is undefined. Repeated rows have the same result; the next document of a
 row is the one with the next greater id, after the last the first, and a row with
 a null id takes its place by a hash of its text. Empty tables give empty results;
@@ -20,7 +22,7 @@ from pyspark.sql import functions as F
 
 from .common import doc_key, written
 
-GRAM = 5
+GRAM = 8
 #: A power of two.
 WINDOW = 16
 _HIGH = 0x7FFFFFFF00000000
@@ -28,25 +30,28 @@ _LOW = 0x7FFFFFFF
 
 
 def grams(text: Column) -> tuple[Column, Column]:
-    """Columns to add one after the other: word hashes, then gram values.
+    """Columns to add one after the other: characters as four bytes each, then gram values.
 
     A gram value has 31 hash bits above a position that counts down, so that its
-    minimum is the least hash and, on ties, the rightmost place.
+    minimum is the least hash and, on ties, the rightmost place. Characters of equal
+    width make a gram a slice at a known place, whatever its distance from the start.
     """
-    words = F.transform(F.split(text, r"\s+"), lambda w: F.xxhash64(w))
+    chars = F.encode(F.regexp_replace(text, r"\s+", " "), "UTF-32")
 
-    def value(x: Column, i: Column) -> Column:
-        full = F.xxhash64(x, *(F.get(F.col("_words"), i + k) for k in range(1, GRAM)))
-        return full.bitwiseAND(F.lit(_HIGH)).bitwiseOR((F.lit(_LOW) - i).cast("long"))
+    def value(b: Column, i: Column) -> Column:
+        gram = F.xxhash64(F.substring(b, F.shiftleft(i, 2) + 1, F.lit(4 * GRAM)))
+        return gram.bitwiseAND(F.lit(_HIGH)).bitwiseOR((F.lit(_LOW) - i).cast("long"))
 
-    values = F.transform(F.slice("_words", F.lit(1), F.greatest(F.lit(1), F.size("_words") - (GRAM - 1))), value)
-    return words, values
+    last = F.greatest(F.lit(0), F.shiftright(F.length("_words"), 2) - GRAM)
+    # a column is copied from its row each time it is read, a lambda's variable is not
+    held = F.transform(F.array("_words"), lambda b: F.transform(F.sequence(F.lit(0), last), lambda i: value(b, i)))
+    return chars, F.get(held, F.lit(0))
 
 
 def winnowed(rows: DataFrame, text: str, out: str) -> DataFrame:
     """Add ``out``: the selected gram values of ``text`` in order of place."""
-    words, values = grams(F.coalesce(F.col(text), F.lit("")))
-    rows = rows.withColumn("_words", words).withColumn("_values", values).drop("_words")
+    chars, values = grams(F.coalesce(F.col(text), F.lit("")))
+    rows = rows.withColumn("_words", chars).withColumn("_values", values).drop("_words")
     rows = rows.withColumn("_m", F.col("_values"))
     step = 1
     while step < WINDOW:
@@ -57,7 +62,7 @@ def winnowed(rows: DataFrame, text: str, out: str) -> DataFrame:
 
 
 def hashes(values: Column) -> Column:
-    return F.array_distinct(F.transform(values, lambda v: F.shiftright(v, 32)))
+    return F.array_distinct(F.transform(values, lambda v: F.shiftright(v, 32).cast("int")))
 
 
 def positions(values: Column) -> Column:
