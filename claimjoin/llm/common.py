@@ -12,7 +12,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Bytes of text handled at once inside an Arrow task; a longer text is a chunk of its own.
-CHUNK_BYTES = 4 << 20
+CHUNK_BYTES = (1 << 20) - 1
 
 
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -24,23 +24,37 @@ def doc_key() -> Column:
     return F.coalesce(F.col("doc_id").cast("long"), F.xxhash64("text"))
 
 
+def text_hash() -> Column:
+    """Beside ``doc_key``, what tells rows of one id with different texts apart (null counts as empty)."""
+    return F.xxhash64(F.coalesce(F.col("text"), F.lit("")))
+
+
 def shared_dir(spark: SparkSession) -> str:
     """The folder that the driver and all executors share (``spark.checkpoint.dir``).
 
-    Where the setting is missing (tests on one machine), a temporary folder is used.
+    Where the setting is missing, a temporary folder is used on one machine (tests);
+    on a cluster that is an error, since executors would not see each other's files.
     """
     at = spark.conf.get("spark.checkpoint.dir", None)
     if not at:
+        if not spark.sparkContext.master.split("[")[0] == "local":
+            raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors share")
         at = getattr(shared_dir, "own", None) or tempfile.mkdtemp(prefix="shared-")
         shared_dir.own = at  # type: ignore[attr-defined]
     return at
 
 
+def drop_written(spark: SparkSession) -> None:
+    """Delete every intermediate table of this application, once its results are stored."""
+    at = spark._jvm.org.apache.hadoop.fs.Path(f"{shared_dir(spark)}/{spark.sparkContext.applicationId}")  # type: ignore[union-attr]
+    at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)  # type: ignore[union-attr]
+
+
 def written(df: DataFrame, name: str) -> DataFrame:
     """Write ``df`` as Parquet to the shared folder and read it back: lineage is cut,
     and a lost executor costs no recomputation of what came before."""
     spark = df.sparkSession
-    path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
+    path = f"{shared_dir(spark)}/{spark.sparkContext.applicationId}/{name}-{uuid.uuid4().hex}"
     schema = df.schema
     df.write.option("compression", "zstd").parquet(path)
     return spark.read.schema(schema).parquet(path)

@@ -1,23 +1,35 @@
 """Word-shingle Jaccard join by chosen paths.
 
 Documents become sets of hashed ``SHINGLE``-word shingles; equal sets are one *set*
-with a count of copies. A run of the join samples tokens of each set by a hash that
-all sets share: a token is chosen on level 1 with probability ``1 / (0.8 * size)``,
-on deeper levels with ``2 / size``. Sets with a common chosen token meet in a
-bucket. A bucket of more than ``bucket`` sets is split by the tokens chosen on the
-next level, down to level 3; a bucket that is still larger (many sets that really
-are alike) is compared in pairs of blocks, so no bucket is ever truncated. Runs are
-repeated until the chance to meet at least once reaches ``recall``.
-
-Within a bucket all pairs are compared by a one-permutation sketch, and only a
-spanning forest of the plausible pairs leaves it. The components of these loose
-edges hold every link; inside each, all exact intersections are taken block by
-block as matrix products, which give each set's number of links and an exact
-spanning forest. Classes are the components of the exact forest.
-
-Null or empty texts have no shingle and no link. A text of fewer than ``SHINGLE``
-words is one shingle of all its words. Repeated rows are copies of each other. An
-empty table gives an empty result; further columns are ignored.
+with a count of copies. Sets meet in buckets of sampled shared tokens, level by level:
+
+* Level 1: every set samples about ``rate`` tokens by a hash that all sets share, so
+  two similar sets sample mostly the same ones (this is all runs of the join at once:
+  the rate is the number of repeated runs that the target ``recall`` asks for). A
+  bucket of at most ``bucket`` sets is compared by brute force. A larger one is split:
+* Level 2: sets that met mostly in large buckets (more than ``SPLIT[0]`` of their
+  sample) sample afresh and more densely among themselves, so that what they share
+  besides a common passage puts them into small buckets.
+* Level 3: sets that still meet mostly in large buckets (near copies of one text, or
+  of one template) meet by paths of two sampled tokens. A large bucket here is first
+  compared with its least member, one comparison each, which makes a large group of
+  near copies one component; a bucket that is not within one component after that
+  is compared in pairs of blocks. So no bucket is ever truncated.
+
+A pair whose common large-bucket tokens are too few to send it to the next level
+shares enough others on this one; the rates make the chance of missing it on each
+level less than ``1 - recall`` (worst over sizes and over the share of such tokens).
+
+Buckets are compared by a one-permutation sketch, which lets a pair at the threshold
+pass with four standard errors, and only a spanning star of the plausible pairs
+leaves a task. The components of these loose edges hold every link; inside each, all
+exact intersections are counted block by block, which gives each set's number of
+links and an exact spanning star. Classes are the components of these.
+
+A row is known by its id and a hash of its text, so repeated ids with other texts
+stay apart. Null or empty texts have no shingle and no link. A text of fewer than
+``SHINGLE`` words is one shingle of all its words. Repeated rows are copies of each
+other. An empty table gives an empty result; further columns are ignored.
 """
 
 from __future__ import annotations
@@ -28,17 +40,22 @@ from collections.abc import Iterator
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import as_binary, chunks, doc_key, written
+from .common import as_binary, chunks, doc_key, text_hash, written
 from .rolling import Spans, mix
 
 SHINGLE = 5
 BINS = 64
-LEVELS = 3
-#: Expected chosen tokens on level 1 (times 1 / similarity) and on deeper levels.
-FIRST, DEEPER = 1.0, 2.0
+#: Share of a set's sample in large buckets beyond which it goes to level 2, and to level 3.
+SPLIT = (0.25, 0.5)
+#: Shingles in at most so many sets of a block are counted pair by pair, others as matrix columns.
+SPARSE = 16
+#: Sets and text bytes of a block of the exact count.
+BLOCK_SETS, BLOCK_BYTES = 2048, 16 << 20
+#: Pairs compared at once.
+PAIRS = 1 << 18
 _SALT = np.uint64(0x9E3779B97F4A7C15)
 _SPACE = np.zeros(256, bool)
 _SPACE[[9, 10, 11, 12, 13, 32]] = True
@@ -76,11 +93,17 @@ def shingle_sets(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.
     return value, np.r_[0, np.cumsum(np.bincount(doc, minlength=n))]
 
 
-def runs_needed(similarity: float, recall: float) -> int:
-    """Runs until two sets at the threshold meet with probability ``recall``, on level 2 if need be."""
-    common = 2 * similarity / (1 + similarity)
-    meet = (1 - math.exp(-FIRST * common / similarity)) * (1 - math.exp(-DEEPER * common))
-    return math.ceil(math.log(1 - recall) / math.log(1 - meet))
+def sample_rates(similarity: float, recall: float) -> tuple[float, float, int]:
+    """Expected sampled tokens of a set on levels 1 and 2, and the paths of level 3.
+
+    A pair at the threshold shares ``similarity`` of the larger set's sample at least,
+    of which a share ``s`` may lie in large buckets; it is lost on a level only if
+    none of the rest is sampled and its sets still stay there. The factors hold the
+    worst ``s`` (found by adding up the binomial) to the given recall.
+    """
+    need = -math.log(1 - recall)
+    both = similarity * similarity / (2 - similarity) ** 2 * 1.0  # two tokens of samples that differ by the sizes
+    return need / (0.575 * similarity), need / (0.24 * similarity), math.ceil(1.15 * need / -math.log(1 - both))
 
 
 def _grouped(doc: np.ndarray, n: int, values: np.ndarray) -> pa.Array:
@@ -88,13 +111,12 @@ def _grouped(doc: np.ndarray, n: int, values: np.ndarray) -> pa.Array:
     return pa.ListArray.from_arrays(at, pa.array(values))
 
 
-def _sets(similarity: float, runs: int):
-    """Signature, size, sketch and chosen tokens by level of each text's set."""
+def _sets(rates: tuple[float, float]):
+    """Signature, size, sketch and sampled tokens of two levels of each text's set."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            keys, ids = batch.column(0), batch.column(1)
-            data, offsets = as_binary(batch.column(2))
+            data, offsets = as_binary(batch.column(3))
             for i, j in chunks(offsets):
                 value, at = shingle_sets(data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i])
                 n, size = j - i, np.diff(at)
@@ -109,96 +131,88 @@ def _sets(similarity: float, runs: int):
                 sketch[cell[first]] = (mixed[first] >> np.uint64(20)) % np.uint64(255) + np.uint64(1)
                 bytes_ = sketch.astype(np.uint8).reshape(n, BINS)
                 levels = []
-                for level in range(LEVELS):
-                    rate = (FIRST / similarity if level == 0 else DEEPER) / np.maximum(size, 1)
-                    limit = (np.minimum(rate, 1.0) * float(1 << 52)).astype(np.uint64)[doc]
-                    chosen_doc, chosen = [], []
-                    for r in range(runs):
-                        h = mix(value ^ mix(np.array([1 + r * LEVELS + level], np.uint64) * _SALT))
-                        hit = np.flatnonzero((h >> np.uint64(12)) < limit)
-                        # the run is part of the token: tokens of different runs never meet
-                        chosen_doc.append(doc[hit])
-                        chosen.append((h[hit] & ~np.uint64(63)) | np.uint64(r))
-                    d, c = np.concatenate(chosen_doc), np.concatenate(chosen)
-                    order = np.argsort(d, kind="stable")
-                    # deeper tokens only tell apart the sets of one bucket: 32 bits of them do
-                    levels.append(_grouped(d[order], n, c[order].view(np.int64) if level == 0 else c[order].astype(np.uint32).view(np.int32)))
+                for level, rate in enumerate(rates):
+                    limit = (np.minimum(rate / np.maximum(size, 1), 1.0) * float(1 << 52)).astype(np.uint64)[doc]
+                    h = mix(value ^ mix(np.array([1 + level], np.uint64) * _SALT))
+                    hit = np.flatnonzero((h >> np.uint64(12)) < limit)
+                    levels.append(_grouped(doc[hit], n, h[hit].view(np.int64)))
                 yield pa.record_batch(
-                    [keys.slice(i, n), ids.slice(i, n), pa.array(sig[0]), pa.array(sig[1]), pa.array(size.astype(np.int32)), pa.array([x.tobytes() for x in bytes_], pa.binary()), *levels],
-                    names=["key", "doc_id", "sig1", "sig2", "size", "sketch", "c1", "c2", "c3"],
+                    [*(batch.column(c).slice(i, n) for c in range(3)), pa.array(sig[0]), pa.array(sig[1]), pa.array(size.astype(np.int32)), pa.array([x.tobytes() for x in bytes_], pa.binary()), *levels],
+                    names=["key", "th", "doc_id", "sig1", "sig2", "size", "sketch", "c1", "c2"],
                 )
 
     return run
 
 
-SET_ROW = "key long, doc_id long, sig1 long, sig2 long, size int, sketch binary, c1 array<long>, c2 array<int>, c3 array<int>"
-
-
-class Forest:
-    """Union by least number over 0..n-1."""
-
-    def __init__(self, n: int):
-        self.up = list(range(n))
+SET_ROW = "key long, th long, doc_id long, sig1 long, sig2 long, size int, sketch binary, c1 array<long>, c2 array<long>"
 
-    def find(self, x: int) -> int:
-        while self.up[x] != x:
-            self.up[x] = self.up[self.up[x]]
-            x = self.up[x]
-        return x
 
-    def join(self, a: int, b: int) -> bool:
-        a, b = self.find(a), self.find(b)
-        if a == b:
-            return False
-        self.up[max(a, b)] = min(a, b)
-        return True
-
-
-def _spanning(plausible: np.ndarray, ids: np.ndarray, more: np.ndarray, roots: tuple[np.ndarray, np.ndarray] | None = None) -> Iterator[tuple[int, int]]:
-    """Edges of a spanning forest of the plausible pairs (rows ``ids`` against ``more``).
-
-    Members that are known to be in one component (``roots``) need no edge between them.
-    """
-    names, at = np.unique(np.concatenate([ids, more]), return_index=True)
-    forest = Forest(len(names))
-    if roots is not None:
-        known = np.concatenate(roots)[at]
-        plausible = plausible & (roots[0][:, None] != roots[1][None, :])
-        _, first, same = np.unique(known, return_index=True, return_inverse=True)
-        for k, r in enumerate(first[same].tolist()):
-            forest.join(k, r)
-    a, b = np.nonzero(plausible)
-    left, right = np.searchsorted(names, ids), np.searchsorted(names, more)
-    for x, y in zip(left[a].tolist(), right[b].tolist(), strict=True):
-        if x != y and forest.join(x, y):
-            yield int(names[x]), int(names[y])
-
-
-def _plausible(sketch: np.ndarray, size: np.ndarray, sketch2: np.ndarray, size2: np.ndarray, similarity: float) -> np.ndarray:
-    """Pairs that the sketch cannot tell (at four standard errors) from pairs above the threshold."""
-    same = np.zeros((len(size), len(size2)), np.int16)
-    either = np.zeros_like(same)
-    for k in range(sketch.shape[1]):
-        x, y = sketch[:, k, None], sketch2[None, :, k]
-        same += (x == y) & (x > 0)
-        either += (x > 0) | (y > 0)
-    either = np.maximum(either, 1)
-    slack = 4 * np.sqrt(similarity * (1 - similarity) / either)
-    small, large = np.minimum(size[:, None], size2[None, :]), np.maximum(size[:, None], size2[None, :])
-    return (same / either >= similarity - slack) & (small >= similarity * large - 1e-9)
+def merge_labels(labels: np.ndarray, x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    """``labels`` (each element's root, a root its own) after joining the pairs ``x, y``."""
+    while True:
+        a, b = labels[x], labels[y]
+        apart = a != b
+        if not apart.any():
+            return labels
+        x, y = x[apart], y[apart]
+        np.minimum.at(labels, np.maximum(a[apart], b[apart]), np.minimum(a[apart], b[apart]))
+        while True:
+            up = labels[labels]
+            if (up == labels).all():
+                break
+            labels = up
+
+
+def plausible(sketch: np.ndarray, size: np.ndarray, x: np.ndarray, y: np.ndarray, similarity: float) -> np.ndarray:
+    """Which pairs ``x, y`` the sketch cannot tell (at four standard errors) from pairs above the threshold."""
+    a, b = sketch[x], sketch[y]
+    either = np.maximum(((a | b) > 0).sum(axis=1), 1)
+    same = ((a == b) & (a > 0)).sum(axis=1)
+    return same / either >= similarity - 4 * np.sqrt(similarity * (1 - similarity) / either)
 
 
 def _bucket_edges(similarity: float):
     """Loose edges of buckets, whose rows come together in the order of ``bucket, part, side``."""
 
-    def compare(rows: pd.DataFrame) -> list[tuple[int, int]]:
-        size = rows["size"].to_numpy(np.int64)
-        ids = rows["set"].to_numpy(np.int64)
-        sketch = np.frombuffer(b"".join(rows["sketch"]), np.uint8).reshape(len(rows), BINS)
-        side = rows["side"].to_numpy()
-        root = rows["root"].to_numpy(np.int64)
-        a, b = side <= 0, (side == 0) | (side > 0)
-        return list(_spanning(_plausible(sketch[a], size[a], sketch[b], size[b], similarity), ids[a], ids[b], (root[a], root[b])))
+    def compare(rows: pd.DataFrame) -> pd.DataFrame | None:
+        n = len(rows)
+        code, part, side = rows["bucket"].to_numpy(), rows["part"].to_numpy(), rows["side"].to_numpy()
+        size, ids, root = rows["size"].to_numpy(np.int64), rows["set"].to_numpy(np.int64), rows["root"].to_numpy(np.int64)
+        sketch = np.frombuffer(b"".join(rows["sketch"]), np.uint8).reshape(n, BINS)
+        cut = np.r_[True, (code[1:] != code[:-1]) | (part[1:] != part[:-1])]
+        start = np.flatnonzero(cut)
+        group = np.cumsum(cut) - 1
+        end = np.r_[start[1:], n][group]
+        # a row's partners are those after it, or of the other block all
+        other = np.r_[start[1:], n] - np.bincount(group, side > 0, len(start)).astype(np.int64)
+        first = np.where(side == 0, np.arange(n) + 1, other[group])
+        many = np.where(side > 0, 0, end - first)
+        names, label_of = np.unique(ids, return_inverse=True)
+        labels = np.arange(len(names))
+        _, one, same = np.unique(root, return_index=True, return_inverse=True)
+        labels = merge_labels(labels, label_of, label_of[one[same]])
+        known = labels.copy()
+        total = np.cumsum(many)
+        at = 0
+        while at < n:
+            to = max(at + 1, int(np.searchsorted(total, (total[at - 1] if at else 0) + PAIRS, "right")))
+            count = many[at:to]
+            x = np.repeat(np.arange(at, to), count)
+            y = np.arange(len(x)) - np.repeat(np.cumsum(count) - count, count) + first[x]
+            keep = (np.minimum(size[x], size[y]) >= similarity * np.maximum(size[x], size[y]) - 1e-9) & (labels[label_of[x]] != labels[label_of[y]])
+            x, y = x[keep], y[keep]
+            if len(x):
+                ok = plausible(sketch, size, x, y, similarity)
+                labels = merge_labels(labels, label_of[x[ok]], label_of[y[ok]])
+            at = to
+        new = np.flatnonzero(labels != known)
+        return pd.DataFrame({"a": names[known[new]], "b": names[labels[new]]}).drop_duplicates() if len(new) else None
+
+    return _whole_groups(compare)
+
+
+def _whole_groups(compare):
+    """``compare`` over frames that are cut between groups of ``bucket, part`` only."""
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         rest: pd.DataFrame | None = None
@@ -207,32 +221,25 @@ def _bucket_edges(similarity: float):
                 frame = pd.concat([rest, frame], ignore_index=True)
             if not len(frame):
                 continue
-            code = frame["bucket"].to_numpy()
-            part = frame["part"].to_numpy()
-            cut = np.flatnonzero(np.r_[True, (code[1:] != code[:-1]) | (part[1:] != part[:-1])])
-            ends = np.r_[cut[1:], len(frame)]
-            edges = [e for s, t in zip(cut[:-1].tolist(), ends[:-1].tolist(), strict=True) if t - s > 1 for e in compare(frame.iloc[s:t])]
-            rest = frame.iloc[cut[-1] :]
-            if edges:
-                yield pd.DataFrame(sorted(set(edges)), columns=["a", "b"])
-        if rest is not None and len(rest) > 1:
-            edges = compare(rest)
-            if edges:
-                yield pd.DataFrame(edges, columns=["a", "b"])
+            code, part = frame["bucket"].to_numpy(), frame["part"].to_numpy()
+            last = np.flatnonzero(np.r_[True, (code[1:] != code[:-1]) | (part[1:] != part[:-1])])[-1]
+            rest = frame.iloc[last:]
+            if last and (out := compare(frame.iloc[:last])) is not None:
+                yield out
+        if rest is not None and len(rest) and (out := compare(rest)) is not None:
+            yield out
 
     return run
 
 
-def _block_pairs(rows: DataFrame, group: str, size: int) -> DataFrame:
+def _block_pairs(rows: DataFrame, blocks: str) -> DataFrame:
     """Rows of groups dealt to every pair of their blocks: ``part`` names the pair, ``side``
-    is 0 in a block paired with itself, else -1 or 1. Needs ``members``, the group's size."""
-    blocks = F.ceil(F.col("members") / size).cast("int")
-    own = F.pmod(F.xxhash64("set", F.lit(7)), blocks.cast("long")).cast("int")
-    rows = rows.withColumn("_n", blocks).withColumn("_own", own)
-    rows = rows.withColumn("_other", F.explode(F.sequence(F.lit(0), F.col("_n") - 1)))
+    is 0 in a block paired with itself, else -1 or 1. ``blocks`` has the group's number of them."""
+    own = F.pmod(F.xxhash64("set", F.lit(7)), F.col(blocks).cast("long")).cast("int")
+    rows = rows.withColumn("_own", own).withColumn("_other", F.explode(F.sequence(F.lit(0), F.col(blocks) - 1)))
     low, high = F.least("_own", "_other"), F.greatest("_own", "_other")
     side = F.when(F.col("_own") == F.col("_other"), 0).when(F.col("_own") < F.col("_other"), -1).otherwise(1)
-    return rows.withColumn("part", low.cast("long") * (1 << 31) + high).withColumn("side", side).drop("_n", "_own", "_other")
+    return rows.withColumn("part", low.cast("long") * (1 << 31) + high).withColumn("side", side).drop("_own", "_other")
 
 
 def _dealt(rows: DataFrame, group: str, columns: list[str]) -> DataFrame:
@@ -244,63 +251,78 @@ def _pivot_edges(similarity: float):
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for frame in frames:
-            if not len(frame):
+            n = len(frame)
+            if not n:
                 continue
-            a, b = (np.frombuffer(b"".join(frame[c]), np.uint8).reshape(len(frame), BINS) for c in ("sketch", "p_sketch"))
-            either = np.maximum(((a > 0) | (b > 0)).sum(axis=1), 1)
-            same = ((a == b) & (a > 0)).sum(axis=1)
-            x, y = frame["size"].to_numpy(np.int64), frame["p_size"].to_numpy(np.int64)
-            ok = (same / either >= similarity - 4 * np.sqrt(similarity * (1 - similarity) / either)) & (np.minimum(x, y) >= similarity * np.maximum(x, y) - 1e-9)
+            sketch = np.frombuffer(b"".join([*frame["sketch"], *frame["p_sketch"]]), np.uint8).reshape(2 * n, BINS)
+            size = np.r_[frame["size"].to_numpy(np.int64), frame["p_size"].to_numpy(np.int64)]
+            x, y = np.arange(n), np.arange(n) + n
+            ok = plausible(sketch, size, x, y, similarity) & (np.minimum(size[x], size[y]) >= similarity * np.maximum(size[x], size[y]) - 1e-9)
             if ok.any():
                 yield pd.DataFrame({"a": frame["set"].to_numpy()[ok], "b": frame["pivot"].to_numpy()[ok]})
 
     return run
 
 
-def loose_edges(sets: DataFrame, similarity: float, bucket: int, block: int = 1024) -> DataFrame:
-    """Plausible pairs, as spanning forests of all buckets.
+def _paths(paths: int):
+    """Tokens ``set, b`` of paths of two sampled tokens, from the samples ``c2``."""
 
-    Only ids travel until a bucket is known to have company; sketches and deeper
-    tokens are fetched for those rows alone. Members of a large bucket are first
-    compared with its least member, one comparison each: a large group of near copies
-    becomes one component that way, and a bucket within one component has nothing
-    left to find. Only the other large buckets are split, and at last compared in blocks.
-    """
-    level = sets.select("set", F.explode("c1").alias("b"))
-    carried = ["set", "size", "sketch"]
-    found, roots = None, None
-    for depth in range(1, LEVELS + 1):
-        counts = level.groupBy("b").agg(F.count("*").alias("members")).where("members > 1")
-        met = written(level.join(counts, "b"), "jaccard-level")
-        small = met.where(F.col("members") <= bucket)
-        big = met.where(F.col("members") > bucket).select("set", "b", "members")
-        if depth > 1:
-            big = _undecided(big, roots)
-        small = small.withColumn("root", F.col("set"))
-        if depth == LEVELS:
-            small = small.unionByName(big.join(roots.select(F.col("node").alias("set"), "root"), "set", "left").withColumn("root", F.coalesce("root", "set")))
-        pairs = _dealt(_block_pairs(small.join(sets.select(*carried), "set"), "b", max(bucket, block)), "b", [*carried, "root"]).mapInPandas(_bucket_edges(similarity), "a long, b long")
-        found = pairs if found is None else found.unionByName(pairs)
-        if depth == 1:
-            pivots = big.groupBy("b").agg(F.min("set").alias("pivot"))
-            listed = big.join(pivots, "b").where("set <> pivot").select("set", "pivot").distinct()
-            listed = listed.join(sets.select(*carried), "set").join(sets.select(F.col("set").alias("pivot"), F.col("size").alias("p_size"), F.col("sketch").alias("p_sketch")), "pivot")
-            found = written(found.unionByName(listed.mapInPandas(_pivot_edges(similarity), "a long, b long")).distinct(), "jaccard-edges")
-            roots = components(found, "jaccard-first")
-            big = _undecided(big, roots)
-        if depth < LEVELS:
-            run = lambda c: c.cast("long").bitwiseAND(F.lit(63))
-            big = big.select("set", "b").join(sets.select("set", F.col(f"c{depth + 1}").alias("_c")), "set")
-            big = big.withColumn("_t", F.explode(F.filter("_c", lambda t: run(t) == run(F.col("b")))))
-            level = big.select("set", F.shiftleft(F.shiftright(F.xxhash64("b", "_t"), 6), 6).bitwiseOR(run(F.col("b"))).alias("b"))
-    return found.distinct()
-
-
-def _undecided(big: DataFrame, roots: DataFrame) -> DataFrame:
-    """Rows of the buckets whose members are not all in one component."""
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            lists = batch.column(1)
+            at = np.asarray(lists.offsets).astype(np.int64)
+            filled = np.flatnonzero(np.diff(at) > 0)
+            if not len(filled):
+                continue
+            value = lists.values.to_numpy(zero_copy_only=False).view(np.uint64)
+            own = batch.column(0).to_numpy(zero_copy_only=False)[filled]
+            least = lambda n: np.minimum.reduceat(mix(value ^ mix(np.array([n], np.uint64) * _SALT)), at[filled])
+            for p in range(paths):
+                b = mix(least(101 + 2 * p) + _SALT * mix(least(102 + 2 * p) + np.uint64(p)))
+                yield pa.record_batch([pa.array(own), pa.array(b.view(np.int64))], names=["set", "b"])
+
+    return run
+
+
+def loose_edges(sets: DataFrame, rows: DataFrame, similarity: float, bucket: int, paths: int, block: int = 1024) -> DataFrame:
+    """``node, root``: components of the plausible pairs of all buckets of the three levels."""
+    carried = sets.select("set", "size", "sketch")
+    edge_row = "a long, b long"
+
+    def met(tokens: DataFrame) -> DataFrame:
+        counts = tokens.groupBy("b").agg(F.count("*").alias("members")).where("members > 1")
+        return written(tokens.join(counts, "b"), "jaccard-level")
+
+    def compared(level: DataFrame) -> DataFrame:
+        small = level.where(F.col("members") <= bucket).select("set", "b").join(carried, "set")
+        dealt = _dealt(small.withColumn("part", F.lit(0)).withColumn("side", F.lit(0)).withColumn("root", F.col("set")), "b", ["set", "size", "sketch", "root"])
+        return dealt.mapInPandas(_bucket_edges(similarity), edge_row)
+
+    def remaining(level: DataFrame, sampled: DataFrame, share: float) -> DataFrame:
+        hot = level.where(F.col("members") > bucket).groupBy("set").agg(F.count("*").alias("_hot"))
+        return sampled.join(hot, "set").where(F.col("_hot") > share * F.col("_n")).drop("_hot", "_n")
+
+    first = met(sets.select("set", F.explode("c1").alias("b")))
+    found = compared(first)
+    dense = remaining(first, sets.select("set", "key", "th", F.size("c1").alias("_n")), SPLIT[0])
+    dense = written(rows.select("key", "th", "c2").join(dense, ["key", "th"]).dropDuplicates(["set"]).select("set", "c2"), "jaccard-dense")
+    second = met(dense.select("set", F.explode("c2").alias("b")))
+    found = found.unionByName(compared(second))
+    hardest = remaining(second, dense.select("set", "c2", F.size("c2").alias("_n")), SPLIT[1])
+    third = met(hardest.select("set", "c2").mapInArrow(_paths(paths), "set long, b long"))
+    found = found.unionByName(compared(third))
+    big = third.where(F.col("members") > bucket)
+    listed = big.join(big.groupBy("b").agg(F.min("set").alias("pivot")), "b").where("set <> pivot").select("set", "pivot").distinct()
+    listed = listed.join(carried, "set").join(sets.select(F.col("set").alias("pivot"), F.col("size").alias("p_size"), F.col("sketch").alias("p_sketch")), "pivot")
+    found = found.unionByName(listed.mapInPandas(_pivot_edges(similarity), edge_row))
+    roots = components(found, "jaccard-first")
     placed = big.join(roots.select(F.col("node").alias("set"), "root"), "set", "left").withColumn("root", F.coalesce("root", "set"))
     mixed = placed.groupBy("b").agg(F.min("root").alias("_x"), F.max("root").alias("_y")).where("_x <> _y").select("b")
-    return big.join(mixed, "b", "left_semi")
+    mixed = written(placed.join(mixed, "b").withColumn("_blocks", F.ceil(F.col("members") / block).cast("int")), "jaccard-mixed")
+    if mixed.isEmpty():
+        return roots
+    last = _dealt(_block_pairs(mixed.join(carried, "set"), "_blocks"), "b", ["set", "size", "sketch", "root"]).mapInPandas(_bucket_edges(similarity), edge_row)
+    return components(last.unionByName(roots.select(F.col("node").alias("a"), F.col("root").alias("b"))), "jaccard-loose")
 
 
 def components(edges: DataFrame, name: str) -> DataFrame:
@@ -325,100 +347,149 @@ def components(edges: DataFrame, name: str) -> DataFrame:
     return now.select(F.col("a").alias("node"), F.col("b").alias("root")).unionByName(now.select(F.col("b").alias("node"), F.col("b").alias("root")).distinct())
 
 
+def common_counts(value: np.ndarray, owner: np.ndarray, row_a: np.ndarray, row_b: np.ndarray, shape: tuple[int, int]) -> np.ndarray:
+    """Exact intersections of the sets of two blocks: ``value`` of ``owner``, whose place in the blocks is ``row_a, row_b`` or -1."""
+    common = np.zeros(shape, np.float32)
+    order = np.argsort(value, kind="stable")
+    value, owner = value[order], owner[order]
+    new = np.r_[np.ones(min(1, len(value)), bool), value[1:] != value[:-1]]
+    start = np.flatnonzero(new)
+    sets = np.diff(np.r_[start, len(value)])
+    column = np.cumsum(new) - 1
+    rare = np.flatnonzero((sets[column] > 1) & (sets[column] <= SPARSE))
+    for k in range(0, len(rare), PAIRS // SPARSE):
+        e = rare[k : k + PAIRS // SPARSE]
+        count = sets[column[e]]
+        x = np.repeat(e, count)
+        y = np.arange(len(x)) - np.repeat(np.cumsum(count) - count, count) + start[column[x]]
+        i, j = row_a[owner[x]], row_b[owner[y]]
+        ok = (i >= 0) & (j >= 0)
+        np.add.at(common, (i[ok], j[ok]), 1)
+    frequent = np.flatnonzero(sets > SPARSE)
+    number = np.full(len(sets), -1)
+    number[frequent] = np.arange(len(frequent))
+    here = np.flatnonzero(number[column] >= 0) if len(frequent) else np.zeros(0, np.int64)
+    width = 1024
+    for w in range(0, len(frequent), width):
+        part = here[(number[column[here]] >= w) & (number[column[here]] < w + width)]
+        left, right = np.zeros((shape[0], width), np.float32), np.zeros((shape[1], width), np.float32)
+        c, i, j = number[column[part]] - w, row_a[owner[part]], row_b[owner[part]]
+        left[i[i >= 0], c[i >= 0]] = 1
+        right[j[j >= 0], c[j >= 0]] = 1
+        common += left @ right.T
+    return common
+
+
 def _exact(similarity: float):
-    """Links by number and a spanning forest, of block pairs whose rows come together."""
+    """Links by number and a spanning star, of block pairs whose rows come together."""
 
-    def compare(rows: pd.DataFrame) -> Iterator[tuple]:
+    def group(rows: pd.DataFrame) -> pd.DataFrame | None:
         side = rows["side"].to_numpy()
         ids, copies = rows["set"].to_numpy(np.int64), rows["copies"].to_numpy(np.int64)
         texts = rows["data"].tolist()
-        value, at = shingle_sets(np.frombuffer(b"".join(texts), np.uint8), np.r_[0, np.cumsum([len(x) for x in texts])])
-        sets = [value[x:y] for x, y in zip(at[:-1].tolist(), at[1:].tolist(), strict=True)]
-        size = np.array([len(x) for x in sets], np.int64)
-        owner = np.repeat(np.arange(len(sets)), size)
-        _, column = np.unique(value, return_inverse=True)
-        a, b = np.flatnonzero(side <= 0), np.flatnonzero((side == 0) | (side > 0))
-        common = np.zeros((len(a), len(b)), np.float32)
-        row_a, row_b = np.full(len(sets), -1), np.full(len(sets), -1)
+        parts, sizes, i = [], [], 0
+        while i < len(texts):  # some texts at a time
+            j, most = i, 0
+            while j < len(texts) and (j == i or most + len(texts[j]) <= 1 << 20):
+                most += len(texts[j])
+                j += 1
+            v, at = shingle_sets(np.frombuffer(b"".join(texts[i:j]), np.uint8), np.r_[0, np.cumsum([len(x) for x in texts[i:j]])])
+            parts.append(v)
+            sizes.append(np.diff(at))
+            i = j
+        value, size = np.concatenate(parts), np.concatenate(sizes).astype(np.int64)
+        owner = np.repeat(np.arange(len(ids)), size)
+        a, b = np.flatnonzero(side <= 0), np.flatnonzero(side >= 0)
+        row_a, row_b = np.full(len(ids), -1), np.full(len(ids), -1)
         row_a[a], row_b[b] = np.arange(len(a)), np.arange(len(b))
-        width = int(column.max()) + 1 if len(column) else 0
-        for w in range(0, width, 4096):  # a slice of the shingles at a time
-            here = (column >= w) & (column < w + 4096)
-            left, right = np.zeros((len(a), 4096), np.float32), np.zeros((len(b), 4096), np.float32)
-            o, c = owner[here], column[here] - w
-            left[row_a[o][row_a[o] >= 0], c[row_a[o] >= 0]] = 1
-            right[row_b[o][row_b[o] >= 0], c[row_b[o] >= 0]] = 1
-            common += left @ right.T
-        union = size[a][:, None] + size[b][None, :] - common
-        linked = common >= similarity * union - 1e-6
-        linked &= ids[a][:, None] != ids[b][None, :]
-        linked &= size[a][:, None] > 0
+        common = common_counts(value, owner, row_a, row_b, (len(a), len(b)))
+        linked = np.zeros(common.shape, bool)
+        for k in range(0, len(a), 256):
+            r = a[k : k + 256]
+            union = size[r][:, None] + size[b][None, :] - common[k : k + 256]
+            linked[k : k + 256] = (common[k : k + 256] >= similarity * union - 1e-6) & (ids[r][:, None] != ids[b][None, :]) & (size[r][:, None] > 0)
+        out: list[pd.DataFrame] = []
         forward = linked @ copies[b]
-        for x, n in zip(ids[a].tolist(), forward.tolist(), strict=True):
-            if n:
-                yield x, x, n
+        out.append(pd.DataFrame({"a": ids[a], "b": ids[a], "links": forward}))
         if not (side == 0).all():
-            for x, n in zip(ids[b].tolist(), (copies[a] @ linked).tolist(), strict=True):
-                if n:
-                    yield x, x, n
-        for x, y in _spanning(linked, ids[a], ids[b]):
-            yield x, y, 0
-
-    def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        rest: pd.DataFrame | None = None
-        for frame in frames:
-            if rest is not None and len(rest):
-                frame = pd.concat([rest, frame], ignore_index=True)
-            if not len(frame):
-                continue
-            code, part = frame["bucket"].to_numpy(), frame["part"].to_numpy()
-            cut = np.flatnonzero(np.r_[True, (code[1:] != code[:-1]) | (part[1:] != part[:-1])])
-            ends = np.r_[cut[1:], len(frame)]
-            out = [e for s, t in zip(cut[:-1].tolist(), ends[:-1].tolist(), strict=True) for e in compare(frame.iloc[s:t])]
-            rest = frame.iloc[cut[-1] :]
-            if out:
-                yield pd.DataFrame(out, columns=["a", "b", "links"])
-        if rest is not None and len(rest):
-            out = list(compare(rest))
-            if out:
-                yield pd.DataFrame(out, columns=["a", "b", "links"])
-
-    return run
-
-
-def near_classes(docs: DataFrame, similarity: float = 0.8, recall: float = 0.9999, bucket: int = 128, block: int = 256) -> DataFrame:
+            out.append(pd.DataFrame({"a": ids[b], "b": ids[b], "links": copies[a] @ linked}))
+        x, y = _star(linked)
+        edges = pd.DataFrame({"a": ids[np.r_[a[x[0]], b[y[0]]]], "b": ids[np.r_[a[x[1]], a[y[1]]]], "links": 0})
+        out = [f[f["links"] > 0] for f in out]
+        return pd.concat([*out, edges[edges["a"] != edges["b"]]], ignore_index=True)
+
+    def compare(rows: pd.DataFrame) -> pd.DataFrame | None:
+        code, part = rows["bucket"].to_numpy(), rows["part"].to_numpy()
+        cut = np.flatnonzero(np.r_[True, (code[1:] != code[:-1]) | (part[1:] != part[:-1])])
+        ends = np.r_[cut[1:], len(rows)]
+        found = [group(rows.iloc[s:t]) for s, t in zip(cut.tolist(), ends.tolist(), strict=True) if t - s > 1]
+        return pd.concat(found, ignore_index=True) if found else None
+
+    return _whole_groups(compare)
+
+
+def _star(linked: np.ndarray) -> tuple[tuple[np.ndarray, np.ndarray], tuple[np.ndarray, np.ndarray]]:
+    """For rows and columns that a link matrix joins: their index, and the row that names their component."""
+    rows = np.arange(linked.shape[0])
+    has_row, has_column = linked.any(axis=1), linked.any(axis=0)
+    label = rows.copy()
+    while True:
+        least = np.full(linked.shape[1], linked.shape[0])
+        for k in range(0, len(rows), 256):  # some rows at a time
+            np.minimum(least, np.where(linked[k : k + 256], label[k : k + 256, None], linked.shape[0]).min(axis=0), out=least)
+        after = label.copy()
+        for k in range(0, len(rows), 256):
+            after[k : k + 256] = np.minimum(after[k : k + 256], np.where(linked[k : k + 256], least[None, :], linked.shape[0]).min(axis=1, initial=linked.shape[0]))
+        if (after == label).all():
+            i, j = np.flatnonzero(has_row), np.flatnonzero(has_column)
+            return (i, label[i]), (j, least[j])
+        label = after
+
+
+def near_classes(docs: DataFrame, similarity: float = 0.8, recall: float = 0.9999, bucket: int = 128, block: int = BLOCK_SETS) -> DataFrame:
     """One row per document: ``doc_id``, ``class_id`` (least id of its class), ``n_links``
-    (other documents at or above the similarity), ``class_size`` and ``key`` (join key)."""
-    texts = docs.select(doc_key().alias("key"), F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).cast("binary").alias("_text"))
-    rows = written(texts.mapInArrow(_sets(similarity, runs_needed(similarity, recall)), SET_ROW), "jaccard-sets")
-    members = rows.select("key", "doc_id", "sig1", "sig2", "size")
-    filled = rows.where("size > 0")
-    sets = filled.groupBy("sig1", "sig2").agg(F.min("key").alias("set"), F.count("*").alias("copies"), F.first("size").alias("size"), F.min(F.struct("key", "sketch", "c1", "c2", "c3")).alias("x"))
-    sets = sets.select("sig1", "sig2", "set", "copies", "size", "x.sketch", "x.c1", "x.c2", "x.c3")
-    sets = written(sets, "jaccard-distinct")
-    loose = components(loose_edges(sets, similarity, bucket, 4 * block), "jaccard-loose")
-    loose = written(loose.join(sets.select(F.col("set").alias("node"), "copies"), "node"), "jaccard-groups")
-    sizes = loose.groupBy("root").agg(F.count("*").alias("members"))
-    grouped = loose.join(sizes, "root").select(F.col("node").alias("set"), "root", "copies", "members")
-    content = texts.select(F.col("key").alias("set"), F.col("_text").alias("data")).join(grouped, "set").dropDuplicates(["set"])
-    exact = written(_dealt(_block_pairs(content, "root", block), "root", ["set", "copies", "data"]).mapInPandas(_exact(similarity), "a long, b long, links long"), "jaccard-exact")
+    (other documents at or above the similarity), ``class_size``, ``key`` and ``th`` (the row's
+    id and text hash) and ``named`` (whether this row names its class).
+
+    Two classes with the same least id (a repeated id with other texts) keep apart: the
+    one with the greater text hash is named by a hash of id and text.
+    """
+    rate1, rate2, paths = sample_rates(similarity, recall)
+    texts = docs.select(doc_key().alias("key"), text_hash().alias("th"), F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).cast("binary").alias("_text"))
+    rows = written(texts.mapInArrow(_sets((rate1, rate2)), SET_ROW), "jaccard-sets")
+    members = rows.select("key", "th", "doc_id", "sig1", "sig2", "size")
+    sets = rows.where("size > 0").groupBy("sig1", "sig2").agg(F.count("*").alias("copies"), F.min(F.struct("key", "th", "size", "sketch", "c1")).alias("x"))
+    sets = written(sets.select(F.monotonically_increasing_id().alias("set"), "sig1", "sig2", "copies", "x.*"), "jaccard-distinct")
+    loose = loose_edges(sets, rows, similarity, bucket, paths)
+    loose = written(loose.join(sets.select(F.col("set").alias("node"), "copies", "key", "th"), "node"), "jaccard-groups")
+    content = texts.select("key", "th", F.col("_text").alias("data")).join(loose, ["key", "th"]).dropDuplicates(["node"])
+    content = written(content.select(F.col("node").alias("set"), "root", "copies", "data"), "jaccard-content")
+    blocks = content.groupBy("root").agg(F.greatest(F.ceil(F.count("*") / block), F.ceil(F.sum(F.length("data")) / BLOCK_BYTES)).cast("int").alias("_blocks"))
+    dealt = _dealt(_block_pairs(content.join(blocks, "root"), "_blocks"), "root", ["set", "copies", "data"])
+    exact = written(dealt.mapInPandas(_exact(similarity), "a long, b long, links long"), "jaccard-exact")
     links = exact.where("links > 0").groupBy(F.col("a").alias("set")).agg(F.sum("links").alias("others"))
     classes = components(exact.where("links = 0").select("a", "b"), "jaccard-classes")
-    of_set = sets.select("sig1", "sig2", "set", "copies").join(links, "set", "left").join(classes.withColumnRenamed("node", "set"), "set", "left")
-    of_set = of_set.select("sig1", "sig2", F.coalesce("root", "set").alias("_class"), (F.coalesce("others", F.lit(0)) + F.col("copies") - 1).alias("n_links"), "copies")
-    per_class = of_set.groupBy("_class").agg(F.sum("copies").alias("class_size"))
-    of_set = of_set.drop("copies").join(per_class, "_class")
+    of_set = sets.select("sig1", "sig2", "set", "copies", "key", "th").join(links, "set", "left").join(classes.withColumnRenamed("node", "set"), "set", "left")
+    of_set = of_set.select("sig1", "sig2", F.coalesce("root", "set").alias("_class"), (F.coalesce("others", F.lit(0)) + F.col("copies") - 1).alias("n_links"), "copies", F.struct("key", "th").alias("_row"))
+    per_class = of_set.groupBy("_class").agg(F.sum("copies").alias("class_size"), F.min("_row").alias("_least"))
+    again = Window.partitionBy("_least.key").orderBy("_least.th")
+    per_class = per_class.withColumn("class_id", F.when(F.row_number().over(again) == 1, F.col("_least.key")).otherwise(F.xxhash64("_least.key", "_least.th")))
+    of_set = of_set.drop("copies", "_row").join(per_class, "_class")
     joined = members.join(of_set, ["sig1", "sig2"], "left")
+    filled = F.col("size") > 0
     return joined.select(
         "doc_id",
-        F.coalesce(F.when(F.col("size") > 0, F.col("_class")), F.col("key")).alias("class_id"),
-        F.coalesce(F.when(F.col("size") > 0, F.col("n_links")), F.lit(0)).cast("long").alias("n_links"),
-        F.coalesce(F.when(F.col("size") > 0, F.col("class_size")), F.lit(1)).cast("long").alias("class_size"),
+        F.when(filled, F.col("class_id")).otherwise(F.col("key")).alias("class_id"),
+        F.coalesce(F.when(filled, F.col("n_links")), F.lit(0)).cast("long").alias("n_links"),
+        F.coalesce(F.when(filled, F.col("class_size")), F.lit(1)).cast("long").alias("class_size"),
         "key",
+        "th",
+        F.when(filled, F.col("_least") == F.struct("key", "th")).otherwise(F.lit(True)).alias("named"),
     )
 
 
 def one_of_each(docs: DataFrame, **options: float) -> DataFrame:
-    """``docs`` with one document of each class, the one whose id names the class."""
-    keep = near_classes(docs, **options).where("key = class_id").select(F.col("key").alias("_kept")).distinct()
-    return docs.withColumn("_kept", doc_key()).join(keep, "_kept", "left_semi").dropDuplicates(["_kept"]).drop("_kept")
+    """``docs`` with one document of each class, the one with its least id; of repeated rows, one."""
+    keep = near_classes(docs, **options).where("named").select(F.col("key").alias("_key"), F.col("th").alias("_th")).distinct()
+    rows = docs.withColumn("_key", doc_key()).withColumn("_th", text_hash())
+    return rows.join(keep, ["_key", "_th"], "left_semi").dropDuplicates(["_key", "_th"]).select(*docs.columns)

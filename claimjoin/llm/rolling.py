@@ -10,6 +10,8 @@ import numpy as np
 
 _BASE = 0x9E3779B97F4A7C15 | 1
 _MASK = (1 << 64) - 1
+#: Powers kept between calls; longer buffers make theirs anew, so that a reused worker holds 16 MiB at most.
+_KEPT = 1 << 20
 _POW: dict[str, np.ndarray] = {"up": np.ones(1, np.uint64), "down": np.ones(1, np.uint64)}
 
 
@@ -32,13 +34,17 @@ _TABLE = _byte_table()
 
 
 def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    if len(_POW["up"]) < n:
-        size = 1 << max(16, (n - 1).bit_length())
+    kept = _POW
+    if len(kept["up"]) < n:
+        size, made = (_KEPT if n <= _KEPT else n), {}
         for key, base in (("up", _BASE), ("down", pow(_BASE, -1, 1 << 64))):
             full = np.full(size, base, np.uint64)
             full[0] = 1
-            _POW[key] = np.multiply.accumulate(full)
-    return _POW["up"][:n], _POW["down"][:n]
+            made[key] = np.multiply.accumulate(full, out=full)
+        if n <= _KEPT:
+            kept.update(made)
+        kept = made
+    return kept["up"][:n], kept["down"][:n]
 
 
 class Spans:
