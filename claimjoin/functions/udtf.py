@@ -22,11 +22,12 @@ class AttemptTimes:
 
 @udtf(returnType="server: string, process: int, ts_us: bigint")
 class ParseEventId:
-    """``parse_event_id_rows(id)``: the parts of an event id."""
+    """``parse_event_id_rows(id)``: the parts of an event id; no row for a malformed or null one."""
 
-    def eval(self, event_id: str) -> Iterator[tuple[str, int, int]]:
-        server, process, ts = event_id.split(":")
-        yield server, int(process), int(ts)
+    def eval(self, event_id: str | None) -> Iterator[tuple[str, int, int]]:
+        parts = (event_id or "").split(":")
+        if len(parts) == 3 and all(p.isascii() and p.isdigit() for p in parts[1:]):
+            yield parts[0], int(parts[1]), int(parts[2])
 
 
 def register(spark: SparkSession) -> None:

@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
+import io
 from collections.abc import Iterator
+from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
-from pyspark.sql.datasource import DataSource, SimpleDataSourceStreamReader
+from pyspark.sql.datasource import DataSource, DataSourceStreamReader, InputPartition
 from pyspark.sql.types import StructType
 
 
@@ -27,34 +29,74 @@ def split_to_files(df: DataFrame, path: str, n: int, order: str) -> None:
         numbered.where(F.col("_part") == k).drop("_part").coalesce(1).write.mode("append").parquet(path)
 
 
-class LogTailReader(SimpleDataSourceStreamReader):
-    """Tails text logs of a shared folder; the offset is a byte position for each file."""
+#: Bytes of a log that one task reads.
+PIECE = 64 << 20
+
+
+@dataclass
+class Piece(InputPartition):
+    """The lines of one file that begin in ``[start, end)``; ``first`` is where the batch begins in it."""
+
+    name: str
+    first: int
+    start: int
+    end: int
+
+
+class LogTailReader(DataSourceStreamReader):
+    """Tails text logs of a folder; the offset is a byte position for each file, always behind a newline.
+
+    The driver looks at sizes and at the last piece of each grown file only; lines are
+    read by tasks, at most ``PIECE`` bytes each. Lines end with a newline and nothing
+    else (a carriage return stays in the line); a line still being written waits; bytes
+    that are no UTF-8 become replacement characters.
+    """
 
     def __init__(self, path: str):
         self.path = path
 
-    def initialOffset(self) -> dict:
-        return {}
+    def _open(self):
+        from pyarrow import fs
 
-    def read(self, start: dict) -> tuple[Iterator[tuple], dict]:
-        import os
+        return fs.FileSystem.from_uri(self.path) if "://" in self.path else (fs.LocalFileSystem(), self.path)
 
-        rows, end = [], dict(start)
-        for name in sorted(os.listdir(self.path)):
-            at = end.get(name, 0)
-            with open(os.path.join(self.path, name), "rb") as f:
-                f.seek(at)
-                data = f.read()
-            whole = data[: data.rfind(b"\n") + 1]  # a line still being written waits
-            for line in whole.splitlines():
-                rows.append((name, at, line.decode()))
-                at += len(line) + 1
-            end[name] = at
-        return iter(rows), end
+    def initialOffset(self) -> dict:
+        return {}
 
-    def readBetweenOffsets(self, start: dict, end: dict) -> Iterator[tuple]:
-        rows, _ = self.read(start)
-        return iter([r for r in rows if r[1] < end.get(r[0], 0)])
+    def latestOffset(self) -> dict:
+        from pyarrow import fs
+
+        system, at = self._open()
+        return {f.base_name: self._whole(system, f.path, f.size) for f in system.get_file_info(fs.FileSelector(at)) if f.is_file}
+
+    @staticmethod
+    def _whole(system, path: str, size: int) -> int:
+        """The place behind the last newline before ``size``."""
+        with system.open_input_file(path) as f:
+            while size > 0:
+                begin = max(0, size - (1 << 16))
+                f.seek(begin)
+                cut = f.read(size - begin).rfind(b"\n")
+                if cut >= 0:
+                    return begin + cut + 1
+                size = begin
+        return 0
+
+    def partitions(self, start: dict, end: dict) -> list[InputPartition]:
+        return [Piece(name, start.get(name, 0), a, min(a + PIECE, to)) for name, to in sorted(end.items()) for a in range(start.get(name, 0), to, PIECE)]
+
+    def read(self, partition: Piece) -> Iterator[tuple]:
+        system, at = self._open()
+        with io.BufferedReader(system.open_input_file(f"{at}/{partition.name}")) as f:
+            place = partition.start
+            if place > partition.first:  # the line that began before belongs to the piece before
+                f.seek(place - 1)
+                place += len(f.readline()) - 1
+            f.seek(place)
+            while place < partition.end:
+                line = f.readline()
+                yield partition.name, place, line.removesuffix(b"\n").decode(errors="replace")
+                place += len(line)
 
 
 class LogTail(DataSource):
@@ -67,5 +109,5 @@ class LogTail(DataSource):
     def schema(self) -> str:
         return "file string, offset long, line string"
 
-    def simpleStreamReader(self, schema: StructType) -> LogTailReader:
+    def streamReader(self, schema: StructType) -> LogTailReader:
         return LogTailReader(self.options["path"])

@@ -1,39 +1,44 @@
-"""A ledger on a shared folder: committed batch partitions, tombstones, versions.
+"""A ledger of one writer on a shared folder: numbered batches, tombstones.
 
-Entries of a batch are one partition directory ``batch_id=…``. A batch counts only
-once its marker exists; re-running a batch replaces its partition, so a repeated
-batch leaves the ledger as it was. Releases are tombstone rows. Paths go through
-Hadoop's file system, so any store that Spark reads will do.
+Every attempt of a batch has a folder of its own, and the batch's marker names the
+one that counts; so readers see a batch whole, before and after it is run again, and
+a repeated batch leaves the ledger as it was. Releases are tombstone rows. Paths go
+through Hadoop's file system, so any store that Spark reads will do. Several engines
+share a ``ShardedLedger`` instead.
 """
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from ..io.files import Folder
+
 ENTRY = "fid string, event_ts_us long, token struct<worker:string,process:bigint,ts_us:bigint>, op string"
 
 
 class LedgerStore:
     def __init__(self, spark: SparkSession, path: str):
         self.spark, self.path = spark, path
-        self._jvm = spark._jvm
-        self._root = self._jvm.org.apache.hadoop.fs.Path(path)
-        self._fs = self._root.getFileSystem(spark._jsc.hadoopConfiguration())
-        self._fs.mkdirs(self._root)
-
-    def _at(self, *parts: str):
-        return self._jvm.org.apache.hadoop.fs.Path("/".join([self.path, *parts]))
+        self.markers = Folder(spark, path)
 
     def committed(self) -> list[int]:
         """Batches with a marker, in order."""
-        found = [s.getPath().getName() for s in self._fs.listStatus(self._root)]
-        return sorted(int(n[5:]) for n in found if n.startswith("done-"))
+        return sorted(int(n[5:]) for n in self.markers.names() if n.startswith("done-"))
+
+    def _data(self, batch_id: int) -> str:
+        return f"{self.path}/batch_id={batch_id}/{self.markers.text(f'done-{batch_id}')}"
 
     def commit(self, batch_id: int, entries: DataFrame, op: str = "claim") -> None:
-        """Write a batch whole, then its marker."""
-        entries.select(F.col("fid").cast("string"), "event_ts_us", "token", F.lit(op).alias("op")).write.mode("overwrite").parquet(f"{self.path}/batch_id={batch_id}")
-        self._fs.create(self._at(f"done-{batch_id}"), True).close()
+        """Write a batch whole, to a place of its own, then point its marker there."""
+        attempt = uuid.uuid4().hex
+        before = self.markers.text(f"done-{batch_id}")
+        entries.select(F.col("fid").cast("string"), "event_ts_us", "token", F.lit(op).alias("op")).write.parquet(f"{self.path}/batch_id={batch_id}/{attempt}")
+        self.markers.replace(f"done-{batch_id}", attempt)
+        if before:
+            self.markers.delete(f"batch_id={batch_id}/{before}")
 
     def release(self, batch_id: int, lost: DataFrame) -> None:
         self.commit(batch_id, lost.select("fid", F.lit(0).cast("long").alias("event_ts_us"), F.lit(None).cast("struct<worker:string,process:bigint,ts_us:bigint>").alias("token")), "release")
@@ -43,10 +48,8 @@ class LedgerStore:
         ids = [b for b in self.committed() if before is None or b < before]
         if not ids:
             return self.spark.createDataFrame([], ENTRY.replace(", op string", ", batch_id long"))
-        parts = [self.spark.read.schema(ENTRY).parquet(f"{self.path}/batch_id={b}").withColumn("batch_id", F.lit(b).cast("long")) for b in ids]
-        rows = parts[0]
-        for p in parts[1:]:
-            rows = rows.unionByName(p)
+        rows = self.spark.read.schema(ENTRY).parquet(*[self._data(b) for b in ids])
+        rows = rows.withColumn("batch_id", F.regexp_extract(F.col("_metadata.file_path"), r"/batch_id=(\d+)/", 1).cast("long"))
         last = rows.groupBy("fid").agg(F.max_by(F.struct("event_ts_us", "token", "op", "batch_id"), F.col("batch_id")).alias("x")).select("fid", "x.*")
         return last.where("op = 'claim'").drop("op")
 
@@ -58,8 +61,9 @@ class LedgerStore:
             live = live.where(F.col("event_ts_us") >= floor_us)
         self.commit(batch_id, live)
         for b in old:
-            self._fs.delete(self._at(f"done-{b}"), True)
-            self._fs.delete(self._at(f"batch_id={b}"), True)
+            if b != batch_id:
+                self.markers.delete(f"done-{b}")
+                self.markers.delete(f"batch_id={b}")
 
 
 def sizes_over_time(entries: DataFrame, retention_us: int, key: list[str], step_us: int) -> DataFrame:

@@ -16,6 +16,11 @@ class Hook:
     def apply(self, pairs: DataFrame) -> DataFrame:
         raise NotImplementedError
 
+    def mark(self, rows: DataFrame) -> DataFrame | None:
+        """The hook on rows of which only some have a primary (``_found``), as columns of the
+        same plan; None if it needs the pairs alone."""
+        return None
+
 
 @dataclass
 class Combine(Hook):
@@ -29,6 +34,9 @@ class Combine(Hook):
         fields = pairs.schema["primary"].dataType.fieldNames()
         return pairs.select("*", *[F.col(f"primary.{f}").alias(self.prefix + f) for f in fields]).drop("primary")
 
+    def mark(self, rows: DataFrame) -> DataFrame | None:
+        return self.apply(rows)
+
 
 @dataclass
 class Filter(Hook):
@@ -39,6 +47,9 @@ class Filter(Hook):
     def apply(self, pairs: DataFrame) -> DataFrame:
         return pairs.where(self.condition)
 
+    def mark(self, rows: DataFrame) -> DataFrame | None:
+        return rows.where(~F.col("_found") | self.condition)
+
 
 @dataclass
 class SkipIf(Hook):
@@ -50,6 +61,10 @@ class SkipIf(Hook):
         before = F.col("_skip") if "_skip" in pairs.columns else F.lit(False)
         return pairs.withColumn("_skip", before | F.coalesce(self.condition, F.lit(False)))
 
+    def mark(self, rows: DataFrame) -> DataFrame | None:
+        before = F.col("_skip") if "_skip" in rows.columns else F.lit(False)
+        return rows.withColumn("_skip", before | (F.col("_found") & F.coalesce(self.condition, F.lit(False))))
+
 
 @dataclass
 class Chain(Hook):
@@ -60,6 +75,12 @@ class Chain(Hook):
             pairs = hook.apply(pairs)
         return pairs
 
+    def mark(self, rows: DataFrame) -> DataFrame | None:
+        marked: DataFrame | None = rows
+        for hook in self.hooks:
+            marked = None if marked is None else hook.mark(marked)
+        return marked
+
 
 @dataclass
 class PandasHook(Hook):

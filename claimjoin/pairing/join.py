@@ -7,7 +7,6 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..feeder.precheck import precheck
 from ..ledger import claims
 from ..spec import JoinConfig, StreamSpec
 from .hooks import Combine, Hook
@@ -66,7 +65,9 @@ class StepResult:
 
 
 def run_step(foreign: DataFrame, primary: DataFrame, spec: StreamSpec, cfg: JoinConfig, ledger: DataFrame | None = None, floor_us: int | None = None, now_us: int | None = None, hook: Hook | None = None) -> StepResult:
-    """Pre-check, primary lookup, hook, claim, in this order, as one plan.
+    """Pre-check, primary lookup, hook, claim: one join to the primary, one to the ledger, one verdict.
+
+    The ledger join and the conflicts of the batch share the exchange by id.
 
     Verdicts: ``ALREADY`` (the pre-check), ``WAITING`` (no primary yet), ``SKIPPED`` (the
     hook; no claim is made), and those of the claim. ``foreign`` may have ``token``;
@@ -78,29 +79,39 @@ def run_step(foreign: DataFrame, primary: DataFrame, spec: StreamSpec, cfg: Join
         rows = rows.withColumn("token", claims.token(F.lit(cfg.worker), F.lit(cfg.process), F.col(spec.f_ts)))
     at = F.col(spec.f_arrival) if spec.f_arrival else F.col(spec.f_ts)
     rows = rows.withColumn("event_ts_us", F.col(spec.f_ts)).withColumn("request_ts_us", at)
-    outs = []
-    live = rows
-    if ledger is not None and cfg.precheck:
-        seen = rows.join(ledger.select("fid"), "fid", "left_semi")
-        outs.append(seen.withColumn("verdict", F.lit("ALREADY")))
-        live = precheck(rows, ledger)
     p = _nested(primary if now_us is None or spec.p_arrival is None else primary.where(F.col(spec.p_arrival) <= now_us), spec)
-    found = live.join(p, F.col(spec.ref) == F.col("_pid"), "left").drop("_pid")
-    outs.append(found.where("primary is null").withColumn("verdict", F.lit("WAITING")).drop("primary"))
-    pairs = (hook or Combine()).apply(found.where("primary is not null"))
-    if "_skip" in pairs.columns:
-        outs.append(pairs.where("_skip").withColumn("verdict", F.lit("SKIPPED")).drop("_skip"))
-        pairs = pairs.where("not _skip").drop("_skip")
-    outs.append(claims.claim(pairs, ledger, floor_us, cfg.tokens))
-    whole = outs[0]
-    for more in outs[1:]:
-        whole = whole.unionByName(more, allowMissingColumns=True)
-    return StepResult(whole)
-
-
-def run_many(pairs: list[tuple[DataFrame, DataFrame, StreamSpec]]) -> list[DataFrame]:
-    """Several stream pairs by the same engine: one plan each."""
-    return [join_events(f, p, s) for f, p, s in pairs]
+    rows = rows.join(p, F.col(spec.ref) == F.col("_pid"), "left").drop("_pid").withColumn("_found", F.col("primary").isNotNull())
+    already = F.lit(None).cast("string")
+    held = already
+    if ledger is not None:
+        rows = rows.join(ledger.select("fid", F.col("token").alias("_held"), F.lit(True).alias("_there")), "fid", "left")
+        held = claims.held_state(cfg.tokens)
+        if cfg.precheck:
+            already = F.when(F.col("_there"), "ALREADY")
+    marked = rows if hook is None else hook.mark(rows)
+    if marked is None:  # business code that must see pairs only
+        pairs, rest = hook.apply(rows.where("_found")), rows.where("not _found")
+        marked = pairs.unionByName(rest, allowMissingColumns=True)
+    skip = F.when(F.col("_skip"), "SKIPPED") if "_skip" in marked.columns else F.lit(None).cast("string")
+    old = F.lit(None).cast("string") if floor_us is None else F.when(F.col("event_ts_us") < floor_us, claims.TOO_OLD)
+    state = F.coalesce(already, F.when(~F.col("_found"), "WAITING"), skip, F.when(F.col("fid").isNull(), claims.BAD_ID), old, held)
+    out = claims.decide(marked.withColumn("_state", state).drop("_held", "_there", "_skip", "_found"), cfg.tokens)
+    if "primary" in out.columns:
+        out = out.withColumn("primary", F.when(F.col("verdict") != "ALREADY", F.col("primary")))
+    return StepResult(out)
+
+
+def run_many(pairs: dict[str, tuple[DataFrame, DataFrame, StreamSpec]], ledger: DataFrame | None = None, cfg: JoinConfig = JoinConfig()) -> DataFrame:
+    """Verdicts ``pair, fid, ref, verdict`` of several stream pairs on one ledger.
+
+    Ids of the pairs are kept apart by the pair's name before them, in the ledger too.
+    """
+    out = None
+    for name, (f, p, s) in sorted(pairs.items()):
+        named = f.withColumn(s.fid, F.concat_ws("/", F.lit(name), F.col(s.fid).cast("string")))
+        one = run_step(named, p, s, cfg, ledger).verdicts.select(F.lit(name).alias("pair"), "fid", F.col(s.ref).cast("string").alias("ref"), "event_ts_us", "token", "verdict")
+        out = one if out is None else out.unionByName(one)
+    return out
 
 
 def assign_worker(fid: str, workers: int):

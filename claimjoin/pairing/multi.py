@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..ledger import claims
+
 
 def join_all(foreign: DataFrame, primaries: list[tuple[str, DataFrame, str, str]]) -> DataFrame:
     """``primaries``: name, frame, reference column (of the foreign event or, as
@@ -24,8 +26,21 @@ def join_all(foreign: DataFrame, primaries: list[tuple[str, DataFrame, str, str]
     return rows.withColumn("complete", complete)
 
 
-def fast_then_sweep(fast: DataFrame, log: DataFrame) -> DataFrame:
-    """Events of the fast path, and from the log those it missed; each id once, the fast copy first."""
-    both = fast.withColumn("path", F.lit("fast")).unionByName(log.withColumn("path", F.lit("sweep")))
-    first = both.groupBy("fid").agg(F.min("path").alias("path"))
-    return first
+def claim_complete(rows: DataFrame, token: Column, f_ts: str, ledger: DataFrame | None = None) -> DataFrame:
+    """Verdicts of events joined to several primaries: WAITING until all are there, and only then a claim."""
+    asked = rows.withColumn("token", token).withColumn("event_ts_us", F.col(f_ts)).withColumn("request_ts_us", F.col(f_ts))
+    state = F.when(~F.col("complete"), "WAITING").when(F.col("fid").isNull(), claims.BAD_ID)
+    if ledger is not None:
+        asked = asked.join(ledger.select("fid", F.col("token").alias("_held"), F.lit(True).alias("_there")), "fid", "left")
+        state = F.coalesce(state, claims.held_state())
+    return claims.decide(asked.withColumn("_state", state).drop("_held", "_there"))
+
+
+def fast_then_sweep(fast: DataFrame, log: DataFrame, ledger: DataFrame | None = None) -> DataFrame:
+    """Events of the fast path, and from the log those it missed; each id once, the fast copy
+    first, with its ``path``. What the ledger has is left out; other columns are kept."""
+    both = fast.withColumn("path", F.lit("fast")).unionByName(log.withColumn("path", F.lit("sweep")), allowMissingColumns=True)
+    if ledger is not None:
+        both = both.join(ledger.select("fid"), "fid", "left_anti")
+    rest = [c for c in both.columns if c != "fid"]
+    return both.groupBy("fid").agg(F.min_by(F.struct(*rest), "path").alias("x")).select("fid", "x.*")

@@ -32,3 +32,16 @@ def windowed_counts(stream: DataFrame, ts: str, delay: str, width: str, slide: s
 def sessions(stream: DataFrame, ts: str, delay: str, gap: str, key: str) -> DataFrame:
     """Events of a key in sessions closed by a gap."""
     return stream.withWatermark(ts, delay).groupBy(F.session_window(ts, gap), key).agg(F.count("*").alias("n"))
+
+
+def enrich(stream: DataFrame, static: DataFrame, ref: str, key: str, how: str = "inner") -> DataFrame:
+    """A stream joined to a table that is read anew for every micro-batch."""
+    return stream.join(static, stream[ref] == static[key], how)
+
+
+def union(streams: list[DataFrame]) -> DataFrame:
+    """Several streams of one kind as one."""
+    out = streams[0]
+    for more in streams[1:]:
+        out = out.unionByName(more)
+    return out

@@ -11,34 +11,36 @@ from collections.abc import Iterator
 from pyspark.sql import DataFrame, Row
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
-from pyspark.sql.types import LongType, StringType, StructField, StructType
-
-OUT = StructType([StructField("fid", LongType()), StructField("ref", LongType()), StructField("status", StringType()), StructField("p_value", StringType())])
-
+from pyspark.sql.types import BooleanType, DataType, LongType, StringType, StructField, StructType
 
 class Pairing(StatefulProcessor):
-    """Input rows: ``key`` (the reference), ``side`` (p or f), ``id``, ``at_us``, ``value``."""
+    """Input rows: ``key`` (the reference), ``side`` (p or f), ``id``, ``value``.
+
+    Whether a primary is there is kept apart from its value, which may be null.
+    """
 
-    def __init__(self, ttl_ms: int | None, orphan_ms: int):
-        self.ttl_ms, self.orphan_ms = ttl_ms, orphan_ms
+    def __init__(self, ttl_ms: int | None, orphan_ms: int, id_type: DataType, value_type: DataType):
+        self.ttl_ms, self.orphan_ms, self.id_type, self.value_type = ttl_ms, orphan_ms, id_type, value_type
 
     def init(self, handle: StatefulProcessorHandle) -> None:
+        ids = StructType([StructField("fid", self.id_type)])
         self.handle = handle
-        self.primary = handle.getValueState("primary", StructType([StructField("value", StringType())]), self.ttl_ms)
-        self.waiting = handle.getListState("waiting", StructType([StructField("fid", LongType())]), self.ttl_ms)
-        self.claimed = handle.getMapState("claimed", StructType([StructField("fid", LongType())]), StructType([StructField("n", LongType())]), self.ttl_ms)
+        self.primary = handle.getValueState("primary", StructType([StructField("there", BooleanType()), StructField("value", self.value_type)]), self.ttl_ms)
+        self.waiting = handle.getListState("waiting", ids, self.ttl_ms)
+        self.claimed = handle.getMapState("claimed", ids, StructType([StructField("n", LongType())]), self.ttl_ms)
 
     def handleInputRows(self, key, rows: Iterator[Row], timerValues) -> Iterator[Row]:
         ref = key[0]
-        fresh: list[int] = []
-        value = self.primary.get()[0] if self.primary.exists() else None
+        fresh: list = []
+        there = self.primary.exists()
+        value = self.primary.get()[1] if there else None
         for row in rows:
             if row.side == "p":
-                value = row.value
-                self.primary.update((value,))
+                there, value = True, row.value
+                self.primary.update((True, value))
             else:
                 fresh.append(row.id)
-        if value is None:
+        if not there:
             for fid in fresh:
                 self.waiting.appendValue((fid,))
             if fresh and self.orphan_ms:
@@ -63,12 +65,15 @@ class Pairing(StatefulProcessor):
 
 
 def keyed_join(foreign: DataFrame, primary: DataFrame, ttl_ms: int | None = 3 * 86_400_000, orphan_ms: int = 0) -> DataFrame:
-    """``foreign``: ``fid, ref``; ``primary``: ``pid, value``. Null references never become one giant key.
+    """``foreign``: ``fid, ref``; ``primary``: ``pid, value``; ids and values of any type that state can hold
+    (a whole event as a struct). Null references and ids never become one giant key.
 
     State expiry and orphan timers follow processing time, which keeps a query running
     for good; with neither (``ttl_ms`` None, ``orphan_ms`` 0) it ends with its input.
     """
     timed = "ProcessingTime" if ttl_ms or orphan_ms else "None"
-    f = foreign.where("ref is not null").select(F.col("ref").alias("key"), F.lit("f").alias("side"), F.col("fid").alias("id"), F.lit(None).cast("string").alias("value"))
-    p = primary.select(F.col("pid").alias("key"), F.lit("p").alias("side"), F.col("pid").alias("id"), F.col("value").cast("string").alias("value"))
-    return f.unionByName(p).groupBy("key").transformWithState(statefulProcessor=Pairing(ttl_ms, orphan_ms), outputStructType=OUT, outputMode="Append", timeMode=timed)
+    id_type, value_type, key_type = foreign.schema["fid"].dataType, primary.schema["value"].dataType, foreign.schema["ref"].dataType
+    f = foreign.where("ref is not null and fid is not null").select(F.col("ref").alias("key"), F.lit("f").alias("side"), F.col("fid").alias("id"), F.lit(None).cast(value_type).alias("value"))
+    p = primary.where("pid is not null").select(F.col("pid").cast(key_type).alias("key"), F.lit("p").alias("side"), F.lit(None).cast(id_type).alias("id"), F.col("value").alias("value"))
+    out = StructType([StructField("fid", id_type), StructField("ref", key_type), StructField("status", StringType()), StructField("p_value", value_type)])
+    return f.unionByName(p).groupBy("key").transformWithState(statefulProcessor=Pairing(ttl_ms, orphan_ms, id_type, value_type), outputStructType=out, outputMode="Append", timeMode=timed)
