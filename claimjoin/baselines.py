@@ -24,9 +24,11 @@ def embed_payload(pairs: DataFrame, payload: Column, limit: int) -> DataFrame:
     return pairs.agg(F.count("*").alias("events"), F.coalesce(F.sum((size <= limit).cast("long")), F.lit(0)).alias("fit"), F.coalesce(F.sum(size.cast("long")), F.lit(0)).alias("bytes"))
 
 
-def uncoordinated(races: DataFrame, sites: int = 2) -> DataFrame:
-    """Every site writes every joined event: rows, distinct ids, duplicates."""
-    return races.agg((F.count("*") * sites).alias("rows_out"), F.count("*").alias("distinct_out"), (F.count("*") * (sites - 1)).alias("duplicates"))
+def uncoordinated(races: DataFrame, sites: list[str]) -> DataFrame:
+    """Every site writes whatever it joins (``try_<site>`` tells when): rows, distinct ids, duplicates."""
+    rows = races.select("fid", F.explode(F.filter(F.array(*[F.struct(F.lit(s).alias("site"), F.col(f"try_{s}").alias("at")) for s in sites]), lambda x: x["at"].isNotNull())).alias("x"))
+    by = rows.groupBy("fid").agg(F.count("*").alias("n"))
+    return by.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("rows_out"), F.count("*").alias("distinct_out"), F.coalesce(F.sum(F.col("n") - 1), F.lit(0)).alias("duplicates"))
 
 
 def batch_atomic(rows: DataFrame, batch: Column, ready_us: str) -> DataFrame:

@@ -423,9 +423,17 @@ def _(spark, d):
     return consensus.under_outages(consensus.topology(spark), consensus.outage_sets(spark), 3)
 
 
-@query("c3_tolerates", "SELECT * FROM (VALUES (3, 1), (5, 2), (7, 3)) t(replicas, faults)")
+PLACEMENTS = {"three": ["east", "west", "central"], "five": [r[2] for r in consensus.FIVE], "seven": ["east"] * 3 + ["west"] * 2 + ["central"] * 2, "lopsided": ["east"] * 3 + ["west"] * 2}
+
+
+@query("c3_tolerates", " UNION ALL ".join(f"""SELECT '{name}' AS placement, 'replica' AS kind, CAST(min(CASE WHEN {len(p)} - bit_count(m) < {len(p) // 2 + 1} THEN bit_count(m) END) - 1 AS INTEGER) AS tolerated FROM range(1 << {len(p)}) r(m)
+UNION ALL SELECT '{name}', 'region', CAST(min(CASE WHEN left_over < {len(p) // 2 + 1} THEN gone END) - 1 AS INTEGER) FROM (SELECT m, bit_count(m) AS gone, {len(p)} - ({' + '.join(f'((m >> {k}) & 1) * {p.count(g)}' for k, g in enumerate(sorted(set(p))))}) AS left_over FROM range(1 << {len(set(p))}) r(m))""" for name, p in PLACEMENTS.items()))
 def _(spark, d):
-    return spark.createDataFrame([(k, consensus.tolerated(k)) for k in (3, 5, 7)], "replicas int, faults int")
+    out = None
+    for name, p in PLACEMENTS.items():
+        one = consensus.least_fatal(spark, p, len(p) // 2 + 1).select(F.lit(name).alias("placement"), "kind", "tolerated")
+        out = one if out is None else out.unionByName(one)
+    return out
 
 
 @query("c4_spans", f"""WITH t(replica, site, region, rtt_ms) AS (VALUES {_TOPO}), q AS (SELECT a.region AS x, b.region AS y, c.region AS z FROM t a, t b, t c WHERE a.replica < b.replica AND b.replica < c.replica)
@@ -467,12 +475,24 @@ def _(spark, d):
     return groupcommit.by_slot(fixtures.w11_requests(spark, d), 100_000)
 
 
-@query("g2_exact")
+def commits_sql(commit_us: int, cap: int | None = None) -> str:
+    """Batches one after the other: each starts when the last is done or the next request is there."""
+    upto = "max(x.i) + 1" if cap is None else f"least(max(x.i) + 1, b.hi + {cap})"
+    first = "max(CASE WHEN w.arrival_us <= f.t THEN i + 1 END)" if cap is None else f"least({cap}, max(CASE WHEN w.arrival_us <= f.t THEN i + 1 END))"
+    return f"""{W11}, w AS (SELECT shard, arrival_us, row_number() OVER (PARTITION BY shard ORDER BY arrival_us) - 1 AS i, sum(arrival_us) OVER (PARTITION BY shard ORDER BY arrival_us ROWS UNBOUNDED PRECEDING) AS upto FROM w11),
+f AS (SELECT shard, min(arrival_us) AS t FROM w GROUP BY 1),
+b(shard, lo, hi, start_us) AS (SELECT f.shard, CAST(0 AS BIGINT), CAST({first} AS BIGINT), f.t FROM f JOIN w ON w.shard = f.shard GROUP BY f.shard, f.t
+  UNION ALL SELECT b.shard, b.hi, CAST({upto} AS BIGINT), b.s FROM (SELECT b.shard, b.hi, greatest(b.start_us + {commit_us}, n.arrival_us) AS s FROM b JOIN w n ON n.shard = b.shard AND n.i = b.hi) b JOIN w x ON x.shard = b.shard AND x.i >= b.hi AND x.arrival_us <= b.s GROUP BY b.shard, b.hi, b.s)
+SELECT b.shard, start_us, start_us + {commit_us} AS done_us, CAST(hi - lo AS INTEGER) AS n_requests, CAST((hi - lo) * (start_us + {commit_us}) - (y.upto - coalesce(z.upto, 0)) AS BIGINT) AS wait_us
+FROM b JOIN w y ON y.shard = b.shard AND y.i = b.hi - 1 LEFT JOIN w z ON z.shard = b.shard AND z.i = b.lo - 1"""
+
+
+@query("g2_exact", f"WITH RECURSIVE {commits_sql(100_000)}")
 def _(spark, d):
     return groupcommit.exact(fixtures.w11_requests(spark, d), 100_000).select("shard", "start_us", "done_us", "n_requests", "wait_us")
 
 
-@query("g3_capped")
+@query("g3_capped", f"WITH RECURSIVE {commits_sql(100_000, 8)}")
 def _(spark, d):
     return groupcommit.exact(fixtures.w11_requests(spark, d), 100_000, cap=8).select("shard", "start_us", "done_us", "n_requests", "wait_us")
 
@@ -511,10 +531,32 @@ def _(spark, d):
 
 
 def _backlog(spark, d):
-    return fixtures.w1_matched(spark, d).where((F.col("arr_b_us") >= OUTAGE[0]) & (F.col("arr_b_us") < OUTAGE[1])).withColumn("done", F.col("fid") % 50 != 0)
+    """What site B finds when it is back: events that came while it was down; ``done`` if A has claimed them by then."""
+    down = (F.col("arr_b_us") >= OUTAGE[0]) & (F.col("arr_b_us") < OUTAGE[1])
+    return with_race(spark, d).where(down).withColumn("done", F.col("try_A") + COST <= OUTAGE[1]).withColumn("feeder", F.col("user_id") % 8)
+
+
+BACKLOG = f"{RACE}, bl AS (SELECT fid, user_id % 8 AS feeder, arr_b_us, ta + {COST} <= {OUTAGE[1]} AS done FROM wr WHERE arr_b_us >= {OUTAGE[0]} AND arr_b_us < {OUTAGE[1]})"
+DRAIN = f"{BACKLOG}, dr AS (SELECT pre AS prechecked, feeder, CASE WHEN done AND pre THEN 2000 ELSE {COST} END AS service_us, sum(CASE WHEN done AND pre THEN 2000 ELSE {COST} END) OVER (PARTITION BY pre, feeder ORDER BY arr_b_us, fid ROWS UNBOUNDED PRECEDING) AS finish_us FROM bl, (VALUES (true), (false)) v(pre))"
+
+
+def _drained(spark, d, prechecked):
+    return sites.drain(_backlog(spark, d), "done", ["feeder"], ["arr_b_us", "fid"], 2000, COST, prechecked).withColumn("prechecked", F.lit(prechecked))
+
+
+@query("m7_backlog", f"WITH {DRAIN}, st AS (SELECT prechecked, CAST(floor((finish_us - 1) / 100000) AS BIGINT) AS step, count(*) AS done FROM dr GROUP BY 1, 2) SELECT prechecked, step, done, CAST(sum(done) OVER (PARTITION BY prechecked) - sum(done) OVER (PARTITION BY prechecked ORDER BY step) AS BIGINT) AS remaining FROM st")
+def _(spark, d):
+    one = lambda on: sites.backlog_over_time(_drained(spark, d, on), 100_000).withColumn("prechecked", F.lit(on))
+    return one(True).unionByName(one(False))
+
+
+@query("m24_bound", f"WITH {DRAIN}, pf AS (SELECT prechecked, feeder, max(finish_us) AS f, sum(service_us) AS s, count(*) AS c FROM dr GROUP BY 1, 2) SELECT prechecked, CAST(sum(c) AS BIGINT) AS backlog, CAST(sum(s) AS BIGINT) AS work_us, CAST(max(f) AS BIGINT) AS finish_us, CAST(ceil(sum(s) / count(*)) AS BIGINT) AS least_us FROM pf GROUP BY 1")
+def _(spark, d):
+    one = lambda on: sites.catch_up_bound(_drained(spark, d, on)).withColumn("prechecked", F.lit(on))
+    return one(True).unionByName(one(False))
 
 
-@query("o3_catchup", f"""WITH {W1M}, b AS (SELECT fid % 50 <> 0 AS done FROM w1m WHERE arr_b_us >= {OUTAGE[0]} AND arr_b_us < {OUTAGE[1]})
+@query("o3_catchup", f"""WITH {BACKLOG}, b AS (SELECT done FROM bl)
 SELECT pre AS prechecked, count(*) AS backlog, CAST(sum(CASE WHEN done THEN 1 ELSE 0 END) AS BIGINT) AS claimed, CAST(sum(CASE WHEN done AND pre THEN 2000 ELSE {COST} END) AS BIGINT) AS drain_us FROM b, (VALUES (true), (false)) v(pre) GROUP BY 1""")
 def _(spark, d):
     b = _backlog(spark, d)
@@ -541,12 +583,21 @@ def _(spark, d):
     return sites.share(r, "site", "at_us", DAY_US)
 
 
-@query("o8_nearest", "SELECT event_id, 'S2' AS site, CASE user_id % 3 WHEN 0 THEN 5 WHEN 1 THEN 60 ELSE 95 END AS ms FROM events")
+_DIST = [(0, "S1", 1), (0, "S2", 5), (0, "S3", 90), (1, "S1", 50), (1, "S2", 60), (1, "S3", 55), (2, "S1", 90), (2, "S2", 95), (2, "S3", 99)]
+#: Sites down in each quarter of the events.
+_DOWN = [[], ["S1"], ["S1", "S2"], ["S2"]]
+
+
+@query("o8_nearest", f"""WITH d(place, site, ms) AS (VALUES {', '.join(map(str, _DIST))}), x(q, down) AS (VALUES {', '.join(f"({k}, '{y}')" for k, v in enumerate(_DOWN) for y in v)})
+SELECT event_id, arg_min(site, ms) AS site, CAST(min(ms) AS INTEGER) AS ms FROM events JOIN d ON d.place = user_id % 3 LEFT JOIN x ON x.q = event_id % 4 AND x.down = d.site WHERE x.q IS NULL GROUP BY 1""")
 def _(spark, d):
-    rows = [(0, "S1", 1), (0, "S2", 5), (0, "S3", 90), (1, "S1", 50), (1, "S2", 60), (1, "S3", 70), (2, "S1", 90), (2, "S2", 95), (2, "S3", 99)]
-    dist = spark.createDataFrame(rows, "at int, site string, ms int")
+    dist = spark.createDataFrame(_DIST, "at int, site string, ms int")
     e = table(spark, d, "events").select("event_id", (F.col("user_id") % 3).cast("int").alias("at"))
-    return sites.nearest(e, dist, ["S1"]).select("event_id", "site", "ms")
+    out = None
+    for k, down in enumerate(_DOWN):
+        one = sites.nearest(e.where(F.col("event_id") % 4 == k), dist, down).select("event_id", "site", "ms")
+        out = one if out is None else out.unionByName(one)
+    return out
 
 
 # ---------------------------------------------------------------- feeder and workers
@@ -599,7 +650,11 @@ def _(spark, d):
     return fixtures.w1_foreign(spark, d).groupBy(join.assign_worker("fid", 8).alias("worker")).agg(F.count("*").alias("n"))
 
 
-@query("p2_admit")
+@query("p2_admit", f"""WITH RECURSIVE {W11}, w AS (SELECT shard, fid, arrival_us, row_number() OVER (PARTITION BY shard ORDER BY arrival_us, fid) AS rn FROM w11),
+st(shard, rn, busy, fid, ok) AS (SELECT DISTINCT shard, CAST(0 AS BIGINT), CAST([] AS BIGINT[]), CAST(NULL AS BIGINT), CAST(NULL AS BOOLEAN) FROM w
+  UNION ALL SELECT w.shard, w.rn, CASE WHEN len(list_filter(busy, lambda x: x + 100000 > w.arrival_us)) < 8 THEN list_concat(list_filter(busy, lambda x: x + 100000 > w.arrival_us), [w.arrival_us]) ELSE list_filter(busy, lambda x: x + 100000 > w.arrival_us) END,
+    w.fid, len(list_filter(busy, lambda x: x + 100000 > w.arrival_us)) < 8 FROM st JOIN w ON w.shard = st.shard AND w.rn = st.rn + 1)
+SELECT shard AS worker, fid, ok FROM st WHERE fid IS NOT NULL""")
 def _(spark, d):
     rows = fixtures.w11_requests(spark, d).withColumnRenamed("shard", "worker")
     return throttle.admit(rows, 8, 100_000).select("worker", "fid", "ok")
@@ -623,9 +678,10 @@ def _(spark, d):
     return losses.simulate(losses.faults(fixtures.w1_matched(spark, d)))
 
 
-@query("p8_claim_retries", f"WITH {W2D} SELECT count(*) AS sends, count(DISTINCT fid) AS ids FROM rq, range(3)")
+@query("p8_claim_retries", f"WITH {W2D} SELECT verdict, count(*) AS n, count(DISTINCT fid) AS ids FROM (SELECT fid, CASE WHEN {{'worker': worker, 'process': process, 't': at_us}} <> best THEN 'TAKEN' WHEN k = 0 THEN 'WON' ELSE 'WON_RETRY' END AS verdict FROM (SELECT rk.*, first_value({{'worker': worker, 'process': process, 't': at_us}}) OVER (PARTITION BY fid ORDER BY rn) AS best FROM rk) r, range(3) t(k)) GROUP BY 1")
 def _(spark, d):
-    return losses.claim_retries(fixtures.w2d_requests(spark, d), "request_ts_us", 500_000, 3).agg(F.count("*").alias("sends"), F.countDistinct("fid").alias("ids"))
+    sent = losses.claim_retries(fixtures.w2d_requests(spark, d), "request_ts_us", 500_000, 3)
+    return claims.claim(sent).groupBy("verdict").agg(F.count("*").alias("n"), F.countDistinct("fid").alias("ids"))
 
 
 # ---------------------------------------------------------------- audit
@@ -688,31 +744,37 @@ def _lookups(spark, d):
     return retry.attempts(fixtures.w1_matched(spark, d), "arr_a_us", "p_arrival_us", BACKOFF).select("fid", "ref", "f_ts_us", "p_arrival_us", F.col("try_us").alias("at_us"))
 
 
+def ring_node():
+    return assign(stable_hash(None, "pid"), ring(NODES))
 
 
-def one_node():
-    return F.lit("c0")
+SIZES = [16, 64, 256, 1024]
+NODE_SQL = f"nd AS (SELECT pid, {_ring_of('hh', NODES, 'r')} AS node FROM (SELECT pid, {h(None, 'pid')} AS hh FROM w1p))"
+FIFO_SQL = f"""{RACE}, {NODE_SQL}, rk AS (SELECT pid, node, p_arrival_us AS ia, row_number() OVER (PARTITION BY node ORDER BY p_arrival_us, pid) AS rank FROM w1p JOIN nd USING (pid)),
+ev AS (SELECT node, ia AS t, 0 AS kind, 0 AS fid FROM rk UNION ALL SELECT node, ta, 1, fid FROM wr JOIN nd ON nd.pid = wr.ref),
+se AS (SELECT fid, kind, sum(1 - kind) OVER (PARTITION BY node ORDER BY t, kind ROWS UNBOUNDED PRECEDING) AS seen FROM ev),
+ff AS (SELECT w.fid, w.ta, w.ref, r.node, w.f_ts_us, w.p_arrival_us, s.seen - r.rank AS behind FROM wr w JOIN se s ON s.fid = w.fid AND s.kind = 1 JOIN rk r ON r.pid = w.ref)"""
 
 
-SIZES = [16, 64, 256, 1024]
-FIFO_SQL = f"""{RACE}, rk AS (SELECT pid, p_arrival_us AS ia, row_number() OVER (ORDER BY p_arrival_us, pid) AS rank FROM w1p),
-ev AS (SELECT ia AS t, 0 AS kind, 0 AS fid FROM rk UNION ALL SELECT ta, 1, fid FROM wr),
-se AS (SELECT fid, kind, sum(1 - kind) OVER (ORDER BY t, kind ROWS UNBOUNDED PRECEDING) AS seen FROM ev),
-ff AS (SELECT w.fid, w.ta, w.ref, w.f_ts_us, w.p_arrival_us, s.seen - r.rank AS behind FROM wr w JOIN se s ON s.fid = w.fid AND s.kind = 1 JOIN rk r ON r.pid = w.ref)"""
+def lru_sql(capacity: int) -> str:
+    """The trace of every node event by event: what it holds, the least recently used first."""
+    return f"""{RACE}, {NODE_SQL}, ev AS (SELECT node, t, kind, tie, key, row_number() OVER (PARTITION BY node ORDER BY t, kind, tie) AS rn FROM
+  (SELECT node, p_arrival_us AS t, 0 AS kind, pid AS tie, pid AS key FROM w1p JOIN nd USING (pid) UNION ALL SELECT node, ta, 1, fid, ref FROM wr JOIN nd ON nd.pid = wr.ref)),
+st(node, rn, held, hit) AS (SELECT DISTINCT node, CAST(0 AS BIGINT), CAST([] AS BIGINT[]), CAST(NULL AS BOOLEAN) FROM ev
+  UNION ALL SELECT e.node, e.rn,
+    CASE WHEN kind = 0 THEN list_concat(CASE WHEN len(held) >= {capacity} THEN held[2:] ELSE held END, [key])
+         WHEN list_contains(held, key) THEN list_concat(list_filter(held, lambda x: x <> key), [key]) ELSE held END,
+    CASE WHEN kind = 1 THEN list_contains(held, key) END
+  FROM st JOIN ev e ON e.node = st.node AND e.rn = st.rn + 1)"""
 
 
 @query("k3_fifo", f"WITH {FIFO_SQL} SELECT count(*) AS n, " + ", ".join(f"CAST(sum(CASE WHEN behind < {c} THEN 1 ELSE 0 END) AS BIGINT) AS hits_{c}" for c in SIZES) + " FROM ff")
 def _(spark, d):
-    hits = cache.fifo(fixtures.w1_primary(spark, d), _lookups(spark, d), one_node(), SIZES)
+    hits = cache.fifo(fixtures.w1_primary(spark, d), _lookups(spark, d), ring_node(), SIZES)
     return n(hits, *[F.sum(F.col(f"hit_{c}").cast("long")).alias(f"hits_{c}") for c in SIZES])
 
 
-
-def ring_node():
-    return assign(stable_hash(None, "pid"), ring(NODES))
-
-
-@query("k4_lru")
+@query("k4_lru", f"WITH RECURSIVE {lru_sql(64)} SELECT node, count(*) AS lookups, CAST(sum(CASE WHEN hit THEN 1 ELSE 0 END) AS BIGINT) AS hits FROM st WHERE hit IS NOT NULL GROUP BY 1")
 def _(spark, d):
     hits = cache.lru(fixtures.w1_primary(spark, d), _lookups(spark, d), ring_node(), 64)
     return hits.groupBy("node").agg(F.count("*").alias("lookups"), F.sum(F.col("hit").cast("long")).alias("hits"))
@@ -724,10 +786,10 @@ def _(spark, d):
     return n(rows, *[F.sum(cache.window(rows, "at_us", "p_arrival_us", x * 3_600_000_000).cast("long")).alias(f"hits_{x}h") for x in (6, 24, 72, 168)])
 
 
-@query("k6_sharded_fifo")
+@query("k6_sharded_fifo", f"WITH {FIFO_SQL} SELECT node, count(*) AS n, CAST(sum(CASE WHEN behind < 64 THEN 1 ELSE 0 END) AS BIGINT) AS hits FROM ff GROUP BY 1")
 def _(spark, d):
-    hits = cache.fifo(fixtures.w1_primary(spark, d), _lookups(spark, d), ring_node(), 64)
-    return n(hits, F.sum(F.col("hit").cast("long")).alias("hits"))
+    hits = cache.fifo(fixtures.w1_primary(spark, d), _lookups(spark, d), ring_node(), 64).withColumn("node", assign(stable_hash(None, "ref"), ring(NODES)))
+    return hits.groupBy("node").agg(F.count("*").alias("n"), F.sum(F.col("hit").cast("long")).alias("hits"))
 
 
 @query("k7_cold", f"WITH {RACE} SELECT {day_sql('ta')} AS step, count(*) AS n, CAST(sum(CASE WHEN p_arrival_us >= {MID} AND ta >= p_arrival_us OR ta < {MID} THEN 1 ELSE 0 END) AS BIGINT) AS hits FROM wr GROUP BY 1")
@@ -758,16 +820,22 @@ def _(spark, d):
     return found.select("fid", "start", "bytes_read")
 
 
-@query("k11_tradeoff")
+GRID = [(w, m) for w in (3_600_000_000, 6 * 3_600_000_000, DAY_US) for m in (256, 1024, 4096)]
+
+
+@query("k11_tradeoff", f"""WITH {W1P}, {W1F}, {W17}, g(step_us, step_bytes) AS (VALUES {', '.join(f'(CAST({a} AS BIGINT), CAST({b} AS BIGINT))' for a, b in GRID)}),
+e AS (SELECT g.*, lo.*, coalesce(ts_us // step_us <> lag(ts_us // step_us) OVER w OR floor(off / step_bytes) <> lag(floor(off / step_bytes)) OVER w, true) AS is_entry FROM lo, g WINDOW w AS (PARTITION BY step_us, step_bytes, server, process ORDER BY ts_us, pid)),
+s AS (SELECT *, max(CASE WHEN is_entry THEN off END) OVER (PARTITION BY step_us, step_bytes, server, process ORDER BY ts_us, pid ROWS UNBOUNDED PRECEDING) AS start FROM e)
+SELECT a.step_us, a.step_bytes, entries, lookups, bytes_read, most_read FROM (SELECT step_us, step_bytes, CAST(sum(CASE WHEN is_entry THEN 1 ELSE 0 END) AS BIGINT) AS entries FROM s GROUP BY 1, 2) a
+JOIN (SELECT step_us, step_bytes, count(*) AS lookups, CAST(sum(off + len - start) AS BIGINT) AS bytes_read, CAST(max(off + len - start) AS BIGINT) AS most_read FROM w1f f JOIN s ON s.pid = f.ref GROUP BY 1, 2) b ON a.step_us = b.step_us AND a.step_bytes = b.step_bytes""")
 def _(spark, d):
     log = fixtures.w17_log(spark, d)
-    grid = [(w, m) for w in (3_600_000_000, 6 * 3_600_000_000, DAY_US) for m in (256, 1024, 4096)]
-    return sparse.tradeoff(log, _refs(spark, d), grid)
+    return sparse.tradeoff(log, _refs(spark, d), GRID)
 
 
 @query("k12_tiered", f"WITH {FIFO_SQL} SELECT CASE WHEN behind < 256 THEN 'CACHE' ELSE 'INDEX' END AS tier, count(*) AS n FROM ff GROUP BY 1 UNION ALL SELECT 'NONE', count(*) FROM w1f WHERE ref IS NULL")
 def _(spark, d):
-    hits = cache.fifo(fixtures.w1_primary(spark, d), _lookups(spark, d), one_node(), 256)
+    hits = cache.fifo(fixtures.w1_primary(spark, d), _lookups(spark, d), ring_node(), 256)
     asked = fixtures.w1_foreign(spark, d).select("fid", "ref", "f_ts_us")
     return tiered.get(asked, fixtures.w1_primary(spark, d), hits).groupBy("tier").agg(F.count("*").alias("n"))
 
@@ -780,7 +848,7 @@ def _(spark, d):
 @query("k14_hits", f"WITH {FIFO_SQL} SELECT {day_sql('f_ts_us')} AS step, count(*) AS lookups, CAST(sum(CASE WHEN behind >= 256 THEN 1 ELSE 0 END) AS BIGINT) AS second FROM ff GROUP BY 1")
 def _(spark, d):
     look = _lookups(spark, d)
-    hits = cache.fifo(fixtures.w1_primary(spark, d), look, one_node(), 256)
+    hits = cache.fifo(fixtures.w1_primary(spark, d), look, ring_node(), 256)
     t = tiered.get(look.select("fid", "ref", "f_ts_us"), fixtures.w1_primary(spark, d), hits).withColumn("at_us", F.col("f_ts_us") - DAY0)
     return tiered.traffic(t, "at_us", DAY_US)
 
@@ -814,9 +882,9 @@ def _(spark, d):
     return fixtures.w1_matched(spark, d).groupBy(day("f_ts_us").alias("step")).agg(F.count("*").alias("joinable"), F.sum(up.cast("long")).alias("in_time"))
 
 
-@query("b6_uncoordinated", f"WITH {W1M} SELECT count(*) * 2 AS rows_out, count(*) AS distinct_out, count(*) AS duplicates FROM w1m")
+@query("b6_uncoordinated", f"WITH {RACE} SELECT count(*) AS rows_out, count(DISTINCT fid) AS distinct_out, count(*) - count(DISTINCT fid) AS duplicates FROM (SELECT fid FROM wt WHERE ta IS NOT NULL UNION ALL SELECT fid FROM wt WHERE tb IS NOT NULL)")
 def _(spark, d):
-    return baselines.uncoordinated(fixtures.w1_matched(spark, d))
+    return baselines.uncoordinated(with_race(spark, d, prechecked=False), ["A", "B"])
 
 
 @query("b10_no_precheck", f"WITH {RACE} SELECT count(*) AS joined, count(*) AS redundant, count(*) * 2 AS attempts FROM wr")
@@ -884,11 +952,16 @@ def _(spark, d):
     return measures.volume(e.where("event_type = 'click'"), F.length("props"), "foreign").unionByName(measures.volume(e.where("event_type = 'view'"), F.length("props"), "primary"))
 
 
-@query("m17_avail", f"SELECT count(*) AS hours, CAST(sum(CASE WHEN t >= {OUTAGE[0]} AND t < {OUTAGE[1]} THEN 0 ELSE 1 END) AS BIGINT) AS one_site, count(*) AS two_sites FROM (SELECT {DAY0} + k * 3600000000 AS t FROM range(720) r(k))")
+#: Site, and when it is down.
+DOWN = [("A", DAY0 + 15 * DAY_US + DAY_US // 2, DAY0 + 17 * DAY_US), ("B", *OUTAGE), ("A", DAY0 + 20 * DAY_US, DAY0 + 21 * DAY_US)]
+
+
+@query("m17_avail", f"""WITH x(site, s, e) AS (VALUES {', '.join(map(str, DOWN))}), t AS (SELECT {DAY0} + k * 3600000000 AS t FROM range(720) r(k)),
+u AS (SELECT t, max(CASE WHEN site = 'A' THEN 1 ELSE 0 END) AS a, max(CASE WHEN site = 'B' THEN 1 ELSE 0 END) AS b FROM t LEFT JOIN x ON t >= s AND t < e GROUP BY 1)
+SELECT count(*) AS hours, CAST(sum(1 - a) AS BIGINT) AS only_a, CAST(sum(1 - b) AS BIGINT) AS only_b, CAST(sum(1 - a * b) AS BIGINT) AS two_sites FROM u""")
 def _(spark, d):
-    t = spark.range(720).select((F.lit(DAY0) + F.col("id") * 3_600_000_000).alias("t"))
-    down = (F.col("t") >= OUTAGE[0]) & (F.col("t") < OUTAGE[1])
-    return t.agg(F.count("*").alias("hours"), F.sum((~down).cast("long")).alias("one_site"), F.count("*").alias("two_sites"))
+    hours = spark.range(720).select((F.lit(DAY0) + F.col("id") * 3_600_000_000).alias("t"))
+    return measures.availability(hours, "t", DOWN, ["A", "B"])
 
 
 @query("m19_recall", f"WITH {W1M} SELECT CAST(sum(CASE WHEN arr_a_us >= p_arrival_us THEN 1 ELSE 0 END) AS BIGINT) AS \"right\", 0 AS wrong, CAST(sum(CASE WHEN arr_a_us < p_arrival_us THEN 1 ELSE 0 END) AS BIGINT) AS missed FROM w1m")
@@ -901,11 +974,160 @@ def _(spark, d):
 def _(spark, d):
     p = fixtures.w1_primary(spark, d)
     look = _lookups(spark, d)
-    return measures.io_saved(look, cache.fifo(p, look, one_node(), 256), p, 65536)
+    return measures.io_saved(look, cache.fifo(p, look, ring_node(), 256), p, 65536)
 
 
 @query("m22_hits_vs_traffic", f"WITH {FIFO_SQL} SELECT thin, count(*) AS lookups, CAST(sum(CASE WHEN behind >= 256 THEN 1 ELSE 0 END) AS BIGINT) AS second FROM ff, (VALUES (1), (2), (4)) v(thin) WHERE {h('thin', 'fid')} % thin = 0 GROUP BY 1")
 def _(spark, d):
-    hits = cache.fifo(fixtures.w1_primary(spark, d), _lookups(spark, d), one_node(), 256)
+    hits = cache.fifo(fixtures.w1_primary(spark, d), _lookups(spark, d), ring_node(), 256)
     each = hits.withColumn("thin", F.explode(F.array(F.lit(1), F.lit(2), F.lit(4)))).where(stable_hash("thin", "fid") % F.col("thin") == 0)
     return each.groupBy("thin").agg(F.count("*").alias("lookups"), F.sum((~F.col("hit")).cast("long")).alias("second"))
+
+
+# ---------------------------------------------------------------- conflicts, many pairs, many primaries
+
+
+def _tied(spark, d):
+    """Every request, and a third of them once more with the same id, token and time."""
+    r = fixtures.w2d_requests(spark, d)
+    return r.unionByName(r.where(stable_hash("tie", "fid") % 3 == 0))
+
+
+@query("cl2_ties", f"""WITH {W2D}, tt AS (SELECT * FROM rq UNION ALL SELECT * FROM rq WHERE {h('tie', 'fid')} % 3 = 0),
+tr AS (SELECT *, row_number() OVER w AS n, first_value({{'w': worker, 'p': process, 't': at_us}}) OVER w AS best FROM tt WINDOW w AS (PARTITION BY fid ORDER BY at_us, worker, process))
+SELECT fid, at_us, worker, process, CASE WHEN n = 1 THEN 'WON' WHEN best = {{'w': worker, 'p': process, 't': at_us}} THEN 'WON_RETRY' ELSE 'TAKEN' END AS verdict FROM tr""")
+def _(spark, d):
+    return claims.claim(_tied(spark, d)).select("fid", F.col("request_ts_us").alias("at_us"), "token.worker", "token.process", "verdict")
+
+
+@query("cl2_one_won", f"WITH {W2D} SELECT count(DISTINCT fid) AS won, count(DISTINCT fid) AS won_ids FROM rq")
+def _(spark, d):
+    return claims.new_entries(claims.claim(_tied(spark, d))).agg(F.count("*").alias("won"), F.countDistinct("fid").alias("won_ids"))
+
+
+@query("j10_pairs", f"""WITH {W1P}, {W1F} SELECT 'clicks' AS pair, CASE WHEN p.pid IS NULL THEN 'WAITING' WHEN f.fid % 3 = 0 THEN 'ALREADY' ELSE 'WON' END AS verdict, count(*) AS n FROM w1f f LEFT JOIN w1p p ON p.pid = f.ref GROUP BY 1, 2
+UNION ALL SELECT 'labels', CASE WHEN d.doc_id IS NULL THEN 'WAITING' ELSE 'WON' END, count(*) FROM labels l LEFT JOIN documents d USING (doc_id) GROUP BY 1, 2""")
+def _(spark, d):
+    f, p = fixtures.w1_foreign(spark, d), fixtures.w1_primary(spark, d)
+    known, _ = join.split_joinable(f, p, fixtures.W1)
+    t = claims.token(F.lit("w1"), F.lit(1), F.col("f_ts_us"))
+    ledger = known.where("fid % 3 = 0").select(F.concat(F.lit("clicks/"), F.col("fid").cast("string")).alias("fid"), F.col("f_ts_us").alias("event_ts_us"), t.alias("token"))
+    out = join.run_many({"clicks": (f, p, fixtures.W1), "labels": (*_w3(spark, d), StreamSpec())}, ledger)
+    return out.groupBy("pair", "verdict").agg(F.count("*").alias("n"))
+
+
+@query("j11_claim", f"""WITH {W1P}, {W1F} SELECT CASE WHEN p.pid IS NOT NULL AND c.c_custkey IS NOT NULL THEN 'WON' ELSE 'WAITING' END AS verdict, count(*) AS n
+FROM w1f f LEFT JOIN w1p p ON p.pid = f.ref LEFT JOIN customer c ON c.c_custkey = f.user_id AND c.c_custkey % 4 <> 0 GROUP BY 1""")
+def _(spark, d):
+    f = fixtures.w1_foreign(spark, d).select("fid", "ref", "user_id", "f_ts_us")
+    people = table(spark, d, "customer").where("c_custkey % 4 <> 0").select("c_custkey", "c_name")
+    out = multi.join_all(f, [("view", fixtures.w1_primary(spark, d), "ref", "pid"), ("who", people, "user_id", "c_custkey")])
+    return multi.claim_complete(out, claims.token(F.lit("w"), F.lit(0), F.col("f_ts_us")), "f_ts_us").groupBy("verdict").agg(F.count("*").alias("n"))
+
+
+@query("j1_join_w5_orders", "SELECT o_orderkey AS fid, c_name, c_mktsegment FROM orders JOIN customer ON o_custkey = c_custkey")
+def _(spark, d):
+    f = table(spark, d, "orders").select(F.col("o_orderkey").alias("fid"), F.col("o_custkey").alias("ref"), F.lit(0).alias("f_ts_us"))
+    p = table(spark, d, "customer").select(F.col("c_custkey").alias("pid"), F.lit(0).alias("p_ts_us"), "c_name", "c_mktsegment")
+    return join.join_events(f, p, StreamSpec()).select("fid", "primary.c_name", "primary.c_mktsegment")
+
+
+# ---------------------------------------------------------------- parameters of caches, batches and retries
+
+
+@query("w9_lru", " UNION ALL ".join(f"SELECT * FROM (WITH RECURSIVE {lru_sql(c)} SELECT {c} AS capacity, count(*) AS lookups, CAST(sum(CASE WHEN hit THEN 1 ELSE 0 END) AS BIGINT) AS hits FROM st WHERE hit IS NOT NULL)" for c in (16, 64, 256)))
+def _(spark, d):
+    out = None
+    for c in (16, 64, 256):
+        one = cache.lru(fixtures.w1_primary(spark, d), _lookups(spark, d), ring_node(), c).agg(F.lit(c).alias("capacity"), F.count("*").alias("lookups"), F.sum(F.col("hit").cast("long")).alias("hits"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+RTTS = [83_000, 100_000, 167_000]
+
+
+@query("w11_rtt", f"WITH {W11}, s AS (SELECT shard, c AS commit_us, arrival_us // c AS slot, count(*) AS k FROM w11, (VALUES {', '.join(f'(CAST({c} AS BIGINT))' for c in RTTS)}) v(c) GROUP BY 1, 2, 3) SELECT commit_us, shard, CAST(sum(k) AS BIGINT) AS requests, count(*) AS transactions, round(count(*) / ((max(slot) - min(slot) + 1) * (commit_us / 1e6)), 4) AS transactions_per_s, round(sum(k) / count(*), 4) AS mean_batch FROM s GROUP BY 1, 2")
+def _(spark, d):
+    out = None
+    for c in RTTS:
+        one = groupcommit.effect(groupcommit.by_slot(fixtures.w11_requests(spark, d), c), c).select(F.lit(c).cast("long").alias("commit_us"), "shard", "requests", "transactions", "transactions_per_s", "mean_batch")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query("m12_orphan_share", f"WITH {W1P}, {W1F} SELECT count(*) AS events, CAST(sum(CASE WHEN ref IS NULL THEN 1 ELSE 0 END) AS BIGINT) AS orphans, round(sum(CASE WHEN ref IS NULL THEN 1 ELSE 0 END) / count(*), 6) AS share FROM w1f")
+def _(spark, d):
+    f = fixtures.w1_foreign(spark, d)
+    p = fixtures.w1_primary(spark, d).select(F.col("pid").alias("ref"), "p_arrival_us")
+    long = RetryPolicy(base=30.0, factor=2.0, max_tries=14, orphan_age=3600.0)
+    done = retry.outcome(f.join(p, "ref", "left"), "arr_a_us", "p_arrival_us", "f_ts_us", long)
+    gone = F.sum((F.col("status") == retry.ORPHAN).cast("long"))
+    return done.agg(F.count("*").alias("events"), gone.alias("orphans"), F.round(gone / F.count("*"), 6).alias("share"))
+
+
+@query("k10_slack", f"""WITH {W1P}, {W1F}, lg AS (SELECT user_id % 8 AS server, user_id % 3 AS process, epoch_us(ts) AS ts_us, event_id AS pid, length(props) + 40 AS len, epoch_us(ts) + 1000000 * ({h('jit', 'event_id')} % 3600) AS w FROM events WHERE event_type = 'view'),
+lo AS (SELECT *, sum(len) OVER (PARTITION BY server, process ORDER BY w, pid ROWS UNBOUNDED PRECEDING) - len AS off, max(ts_us) OVER (PARTITION BY server, process ORDER BY w, pid ROWS UNBOUNDED PRECEDING) AS high FROM lg)
+SELECT f.fid, CAST(coalesce((SELECT max(e.off) FROM lo e WHERE e.server = r.server AND e.process = r.process AND e.high < r.ts_us - 3600000000 AND e.first), 0) AS BIGINT) AS start FROM w1f f JOIN lo r ON r.pid = f.ref""".replace("FROM lg)", "FROM lg), le AS (SELECT *, coalesce(high // 21600000000 <> lag(high // 21600000000) OVER (PARTITION BY server, process ORDER BY w, pid), true) AS first FROM lo)").replace("FROM lo e", "FROM le e"))
+def _(spark, d):
+    log = fixtures.w17_log(spark, d).withColumn("written_us", F.col("ts_us") + MICROS * (stable_hash("jit", "pid") % 3600))
+    index = sparse.build_unsorted(log, "written_us", STEP)
+    return sparse.locate_unsorted(index, _refs(spark, d), 3_600_000_000).select("fid", "start")
+
+
+# ---------------------------------------------------------------- live
+
+
+def _live_folder(spark: SparkSession) -> str:
+    import tempfile
+    import uuid
+
+    at = spark.conf.get("spark.checkpoint.dir", None)
+    if not at and not spark.sparkContext.master.startswith("local"):
+        raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors share")
+    return f"{at or tempfile.gettempdir()}/live-{uuid.uuid4().hex}"
+
+
+def _increments(spark, d, at: str):
+    """Clicks as files of a growing folder: two parts, the second with repeats of the first and of itself."""
+    f = fixtures.w1_foreign(spark, d).select("fid", "ref", "f_ts_us", "arr_a_us")
+    half = stable_hash("half", "fid") % 2
+    again = f.where(stable_hash("again", "fid") % 3 == 0)
+    f.where(half == 0).unionByName(f.where((half == 0) & (stable_hash("twice", "fid") % 5 == 0))).coalesce(1).write.parquet(f"{at}/in/a")
+    f.where(half == 1).unionByName(again).unionByName(again).coalesce(1).write.parquet(f"{at}/in/b")
+    return f
+
+
+def _site(spark, d, at: str, name: str):
+    from .streaming.microbatch import Engine
+
+    return Engine(spark, f"{at}/{name}", StreamSpec(), lambda: fixtures.w1_primary(spark, d).select("pid", "p_ts_us", "value"), query=name, ledger=f"{at}/ledger")
+
+
+LIVE_SQL = f"WITH {W1P}, {W1F} SELECT f.fid, count(*) AS n FROM w1f f JOIN w1p p ON f.ref = p.pid GROUP BY 1"
+
+
+@query("d7_live_output", LIVE_SQL)
+def _(spark, d):
+    from .io.ingest import growing
+
+    at = _live_folder(spark)
+    f = _increments(spark, d, at)
+    engine = _site(spark, d, at, "a")
+    engine.start(growing(spark, f"{at}/in/*", f.schema)).awaitTermination()
+    return engine.output().groupBy("fid").agg(F.count("*").alias("n"))
+
+
+@query("o7_two_sites_live", LIVE_SQL)
+def _(spark, d):
+    """Both sites read the whole stream; B is down for the second half of A's run and catches up."""
+    at = _live_folder(spark)
+    _increments(spark, d, at)
+    first, second = (spark.read.parquet(f"{at}/in/{x}") for x in "ab")
+    a, b = _site(spark, d, at, "a"), _site(spark, d, at, "b")
+    part = F.pmod(F.xxhash64("fid"), F.lit(2))
+    a.step(first.where(part == 0), 0)
+    b.step(first, 0)
+    a.step(first.where(part == 1).unionByName(second), 1)
+    b.step(second, 1)
+    return a.output().select("fid").unionByName(b.output().select("fid")).groupBy("fid").agg(F.count("*").alias("n"))

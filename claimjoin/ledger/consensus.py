@@ -96,3 +96,21 @@ def stale(commands: DataFrame, terms: DataFrame) -> DataFrame:
     w = F.max(F.when(F.col("from_us") <= F.col("at_us"), F.col("t_term")))
     now = commands.crossJoin(F.broadcast(terms.select("from_us", F.col("term").alias("t_term")))).groupBy("seq", "at_us", "term").agg(w.alias("current"))
     return now.where("term < current")
+
+
+def least_fatal(spark: SparkSession, placement: list[str], quorum: int) -> DataFrame:
+    """``kind, tolerated`` of a placement (the region of every replica): over all subsets of replicas, and
+    over all subsets of regions, the greatest number whose loss always leaves a quorum.
+
+    Subsets are numbers, so there are 2 to the replicas of them, all on the executors.
+    """
+    out = None
+    regions = sorted(set(placement))
+    for kind, units in (("replica", [[k] for k in range(len(placement))]), ("region", [[k for k, r in enumerate(placement) if r == g] for g in regions])):
+        masks = spark.range(1 << len(units)).withColumnRenamed("id", "mask")
+        bit = lambda k: F.shiftright("mask", k).bitwiseAND(F.lit(1))
+        down = sum((bit(k) * len(u) for k, u in enumerate(units)), F.lit(0))
+        lost = masks.select(F.bit_count("mask").alias("units"), (F.lit(len(placement)) - down >= quorum).alias("alive"))
+        one = lost.agg((F.min(F.when(~F.col("alive"), F.col("units"))) - 1).cast("int").alias("tolerated")).select(F.lit(kind).alias("kind"), "tolerated")
+        out = one if out is None else out.unionByName(one)
+    return out

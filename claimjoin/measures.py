@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -62,3 +64,13 @@ def io_saved(lookups: DataFrame, hits: DataFrame, primary: DataFrame, seek_equal
     h = hits.agg(F.count("*").alias("lookups"), _n(F.col("hit")).alias("seeks_saved"))
     fill = primary.agg(F.coalesce(F.sum((F.length("props") + 40).cast("long")), F.lit(0)).alias("fill_bytes"))
     return h.crossJoin(F.broadcast(fill)).withColumn("bytes_worth", F.col("seeks_saved") * seek_equals_bytes)
+
+
+def availability(times: DataFrame, at: str, outages: list[tuple[str, int, int]], sites: list[str]) -> DataFrame:
+    """Instants in which each site alone would serve (``only_<site>``), and in which any of the sites does.
+
+    ``outages``: site, start, end; a handful by nature, so they fold into conditions.
+    """
+    up = {s: ~reduce(lambda x, o: x | ((F.col(at) >= o[1]) & (F.col(at) < o[2])), [o for o in outages if o[0] == s], F.lit(False)) for s in sites}
+    n = lambda c: F.coalesce(F.sum(c.cast("long")), F.lit(0))
+    return times.agg(F.count("*").alias("hours"), *[n(up[s]).alias(f"only_{s.lower()}") for s in sites], n(reduce(lambda x, y: x | y, up.values())).alias("two_sites"))

@@ -46,6 +46,35 @@ def catch_up(backlog: DataFrame, done_elsewhere: str, skip_us: int, cost_us: int
     return backlog.agg(F.count("*").alias("backlog"), F.coalesce(F.sum(F.col(done_elsewhere).cast("long")), F.lit(0)).alias("claimed"), F.coalesce(F.sum(service.cast("long")), F.lit(0)).alias("drain_us"))
 
 
+def drain(backlog: DataFrame, done_elsewhere: str, feeder: list[str], order: list[str], skip_us: int, cost_us: int, prechecked: bool) -> DataFrame:
+    """When each event of a backlog is done, counted from the start of the catch-up: ``service_us, finish_us``.
+
+    Every feeder works its own backlog off in order; what another site has claimed is
+    skipped with the pre-check and joined again without. A running sum, no simulation.
+    """
+    service = F.when(F.col(done_elsewhere) & F.lit(prechecked), skip_us).otherwise(cost_us).cast("long")
+    w = Window.partitionBy(*feeder).orderBy(*order).rowsBetween(Window.unboundedPreceding, 0)
+    return backlog.withColumn("service_us", service).withColumn("finish_us", F.sum(service).over(w))
+
+
+def backlog_over_time(drained: DataFrame, step_us: int) -> DataFrame:
+    """``step, done, remaining`` for every step of time in which something was done.
+
+    Events are aggregated to one row a step before the series is ordered.
+    """
+    step = F.floor((F.col("finish_us") - 1) / step_us).cast("long")
+    by = drained.groupBy(step.alias("step")).agg(F.count("*").alias("done"))
+    later = Window.orderBy("step").rowsBetween(1, Window.unboundedFollowing)
+    return by.select("step", "done", F.coalesce(F.sum("done").over(later), F.lit(0)).alias("remaining"))
+
+
+def catch_up_bound(drained: DataFrame) -> DataFrame:
+    """Events, total work and the time of the slowest feeder: no schedule of the same feeders is done before
+    the work over the number of feeders, and this one is done at ``finish_us``."""
+    by = drained.groupBy("feeder").agg(F.max("finish_us").alias("f"), F.sum("service_us").alias("s"), F.count("*").alias("n"))
+    return by.agg(F.sum("n").alias("backlog"), F.sum("s").alias("work_us"), F.max("f").alias("finish_us"), F.ceil(F.sum("s") / F.count("*")).alias("least_us"))
+
+
 def fresh_start(foreign: DataFrame, arrival: str, from_us: int) -> DataFrame:
     """A site that lost its state starts now; the other site has what came before."""
     return foreign.where(F.col(arrival) >= from_us)
