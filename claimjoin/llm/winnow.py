@@ -10,17 +10,20 @@ passes over the hash array, not one scan for each window.
 
 A null text counts as empty and has the single gram of no characters, so no
 likeness is undefined. Repeated rows have the same result; the next document of a
-row is the one with the next greater id, after the last the first, and a row with
-a null id takes its place by a hash of its text. Empty tables give empty results;
-further columns are ignored. DataFrame functions only.
+row is the one with the next greater id (of several texts of that id the one with the
+least hash), after the last the first, and a row with a null id takes its place by a
+hash of its text. Empty tables give empty results; further columns are ignored.
+DataFrame functions only.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from decimal import Decimal
+
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import doc_key, written
+from .common import doc_key, text_hash
 
 GRAM = 8
 #: A power of two.
@@ -29,36 +32,56 @@ _HIGH = 0x7FFFFFFF00000000
 _LOW = 0x7FFFFFFF
 
 
-def grams(text: Column) -> tuple[Column, Column]:
-    """Columns to add one after the other: characters as four bytes each, then gram values.
+def let(value: Column, use) -> Column:
+    """``use(value)`` with the value computed once for a row, also where ``use`` reads it for every element.
+
+    A column that a lambda reads may be inlined there and computed anew each time; a lambda's own variable is not.
+    """
+    return F.get(F.transform(F.array(value), use), F.lit(0))
+
+
+def collapsed(text: Column) -> Column:
+    return F.regexp_replace(text, r"\s+", " ")
+
+
+def grams(text: Column, shift: Column | None = None) -> tuple[Column, Column]:
+    """Columns to add one after the other: characters as four bytes each, then gram values
+    (whose places begin at ``shift``). ``text`` is collapsed here, which leaves a collapsed one as it is.
 
     A gram value has 31 hash bits above a position that counts down, so that its
     minimum is the least hash and, on ties, the rightmost place. Characters of equal
     width make a gram a slice at a known place, whatever its distance from the start.
     """
-    chars = F.encode(F.regexp_replace(text, r"\s+", " "), "UTF-32")
+    chars = F.encode(text if shift is not None else collapsed(text), "UTF-32")
+    base = F.lit(_LOW) if shift is None else F.lit(_LOW) - shift
 
-    def value(b: Column, i: Column) -> Column:
+    def value(b: Column, top: Column, i: Column) -> Column:
         gram = F.xxhash64(F.substring(b, F.shiftleft(i, 2) + 1, F.lit(4 * GRAM)))
-        return gram.bitwiseAND(F.lit(_HIGH)).bitwiseOR((F.lit(_LOW) - i).cast("long"))
+        return gram.bitwiseAND(F.lit(_HIGH)).bitwiseOR((top - i).cast("long"))
 
     last = F.greatest(F.lit(0), F.shiftright(F.length("_words"), 2) - GRAM)
-    # a column is copied from its row each time it is read, a lambda's variable is not
-    held = F.transform(F.array("_words"), lambda b: F.transform(F.sequence(F.lit(0), last), lambda i: value(b, i)))
-    return chars, F.get(held, F.lit(0))
+    each = lambda b, top: F.transform(F.sequence(F.lit(0), last), lambda i: value(b, top, i))
+    if shift is None:
+        return chars, let(F.col("_words"), lambda b: each(b, base))
+    return chars, let(F.col("_words"), lambda b: let(base, lambda top: each(b, top)))
 
 
-def winnowed(rows: DataFrame, text: str, out: str) -> DataFrame:
-    """Add ``out``: the selected gram values of ``text`` in order of place."""
-    chars, values = grams(F.coalesce(F.col(text), F.lit("")))
-    rows = rows.withColumn("_words", chars).withColumn("_values", values).drop("_words")
-    rows = rows.withColumn("_m", F.col("_values"))
-    step = 1
-    while step < WINDOW:
-        rows = rows.withColumn("_m", F.zip_with("_m", F.slice("_m", F.lit(1 + step), F.greatest(F.lit(0), F.size("_m") - step)), lambda a, b: F.least(a, b)))
-        step *= 2
-    windows = F.slice("_m", F.lit(1), F.greatest(F.lit(1), F.size("_values") - (WINDOW - 1)))
-    return rows.withColumn(out, F.array_distinct(windows)).drop("_m", "_values")
+def winnowed(rows: DataFrame, text: str, out: str, shift: str | None = None) -> DataFrame:
+    """Add ``out``: the selected gram values of ``text`` in order of place. With ``shift``,
+    ``text`` is collapsed already and its places begin there."""
+    chars, values = grams(F.coalesce(F.col(text), F.lit("")), None if shift is None else F.col(shift))
+
+    def least(m: Column, step: int) -> Column:
+        """Minima over twice ``step`` neighbours of those over ``step``."""
+        return F.zip_with(m, F.slice(m, F.lit(1 + step), F.greatest(F.lit(0), F.size(m) - step)), lambda a, b: F.least(a, b))
+
+    def windows(m: Column, grams_: Column, step: int = 1) -> Column:
+        if step < WINDOW:
+            return let(least(m, step), lambda x: windows(x, grams_, 2 * step))
+        return F.array_distinct(F.slice(m, F.lit(1), F.greatest(F.lit(1), grams_ - (WINDOW - 1))))
+
+    # one expression: no array is laid out as a row's column between the passes
+    return rows.withColumn("_words", chars).withColumn(out, let(values, lambda v: windows(v, F.size(v)))).drop("_words")
 
 
 def hashes(values: Column) -> Column:
@@ -86,41 +109,59 @@ def fingerprints(docs: DataFrame) -> DataFrame:
     return winnowed(docs, "text", "_fp").withColumn("fingerprint", positions(F.col("_fp"))).drop("_fp")
 
 
-def successors(docs: DataFrame) -> DataFrame:
-    """``_key, prev_key, prev_half``: whose next document each document is, and half that one's length.
+#: Parts of the id order for each shuffle partition.
+PARTS = 4
 
-    Ids are ranged into partitions; each partition's last id takes the first of the
-    next one that has any, from a table of one row a partition.
-    """
-    spark = docs.sparkSession
-    parts = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
-    ids = docs.select(doc_key().alias("_key"), F.length(F.coalesce("text", F.lit(""))).alias("n")).groupBy("_key").agg(F.max("n").alias("n"))
-    placed = written(ids.repartitionByRange(parts, "_key").withColumn("part", F.spark_partition_id()), "winnow-ids")
-    firsts = placed.groupBy("part").agg(F.min("_key").alias("first"))
-    every = Window.orderBy("part")
-    turn = firsts.agg(F.min("first").alias("_least"))
-    after = firsts.withColumn("_next", F.lead("first").over(every)).crossJoin(F.broadcast(turn)).select("part", F.coalesce("_next", "_least").alias("after"))
-    own = Window.partitionBy("part").orderBy("_key")
-    chained = placed.withColumn("next", F.lead("_key").over(own)).join(F.broadcast(after), "part").select("_key", "n", F.coalesce("next", "after").alias("next"))
-    return chained.select(F.col("next").alias("_key"), F.col("_key").alias("prev_key"), F.floor(F.col("n") / 2).cast("int").alias("prev_half"))
+
+def first_ids(docs: DataFrame) -> list[int]:
+    """The least id of every part of the id order, ascending: ``PARTS`` numbers a shuffle partition at most."""
+    parts = PARTS * max(1, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    ids = docs.select(doc_key().alias("_key")).repartitionByRange(parts, "_key")
+    return sorted(r[1] for r in ids.groupBy(F.spark_partition_id()).agg(F.min("_key")).collect()) or [0]
+
+
+def beside_next(rows: DataFrame, firsts: list[int]) -> DataFrame:
+    """``rows`` (``_key``, ``_th``) dealt so that the next id's rows are in the same part: ``part``
+    and ``place``, the order in it. The first id of a part is there and, as ``guest``, at the end of the part before."""
+    starts = F.array(*[F.lit(x).cast("long") for x in firsts])
+    part = F.size(F.filter(starts, lambda b: b <= F.col("_key"))) - 1
+    rows = rows.withColumn("_part", part)
+    key = F.col("_key").cast("decimal(20,0)")
+    own = F.struct(F.col("_part").alias("part"), key.alias("place"), F.lit(False).alias("guest"))
+    before = F.pmod(F.col("_part") - 1, F.lit(max(1, len(firsts))))
+    last = F.lit(Decimal(1 << 63)).cast("decimal(20,0)")  # beyond every id
+    lent = F.struct(before.alias("part"), F.when(F.col("_part") == 0, last).otherwise(key).alias("place"), F.lit(True).alias("guest"))
+    both = F.when(F.array_contains(starts, F.col("_key")), F.array(own, lent)).otherwise(F.array(own))
+    return rows.withColumn("_to", F.explode(both)).select("*", "_to.*").drop("_to", "_part")
 
 
 def compare_with_edits(docs: DataFrame) -> DataFrame:
     """Fingerprints of each text and of its edit, with likenesses; see the query's contract.
 
-    Texts are exchanged once, by key: the same exchange gives every document its
-    successor's place and hands the successor's needed prefix back.
+    Texts are exchanged once, into parts of the id order, where each one stands before
+    its next. The edit begins as the text does, so what the text's windows selected
+    there is taken over, and only the windows that reach into the lent half are computed.
     """
-    texts = docs.select("doc_id", doc_key().alias("_key"), F.coalesce("text", F.lit("")).alias("_text"))
-    # next_id keeps the columns of both uses of the texts equal, so their exchange is shared
-    lent = texts.join(successors(docs), "_key")
-    lent = winnowed(lent, "_text", "_fp").select(F.col("prev_key").alias("_key"), F.col("doc_id").alias("next_id"), F.substring(F.col("_text"), F.lit(1), F.col("prev_half")).alias("_lent"), hashes(F.col("_fp")).alias("_next_set"))
-    lent = lent.groupBy("_key").agg(F.first(F.struct("next_id", "_lent", "_next_set")).alias("_x")).select("_key", "_x.*")
-    rows = texts.join(lent, "_key").withColumn("n_chars", F.length("_text").cast("long"))
-    rows = rows.withColumn("_edited", F.concat(F.substring(F.col("_text"), F.lit(1), F.col("n_chars").cast("int") - F.floor(F.col("n_chars") / 2).cast("int")), "_lent")).drop("_lent")
-    rows = winnowed(rows, "_text", "_fp").drop("_text")
-    rows = winnowed(rows.withColumn("edited_sha256", F.sha2("_edited", 256)), "_edited", "_efp").drop("_edited")
-    rows = rows.withColumn("_set", hashes(F.col("_fp"))).withColumn("_eset", hashes(F.col("_efp")))
+    reach = GRAM + WINDOW - 1
+    texts = docs.select("doc_id", doc_key().alias("_key"), text_hash().alias("_th"), F.coalesce("text", F.lit("")).alias("_text"))
+    rows = beside_next(texts, first_ids(docs)).repartition("part").sortWithinPartitions("part", F.desc("place"), F.desc("_th"))
+    rows = winnowed(rows, "_text", "_fp").withColumn("_set", hashes(F.col("_fp")))
+    rows = rows.withColumn("_next", F.expr("last(struct(doc_id, _text, _set)) over (partition by part order by place desc range between unbounded preceding and 1 preceding)"))
+    rows = rows.where("not guest").withColumn("n_chars", F.length("_text").cast("long")).withColumn("_half", F.floor(F.col("n_chars") / 2).cast("int"))
+    rows = rows.withColumn("_head", F.substring(F.col("_text"), F.lit(1), F.col("n_chars").cast("int") - F.col("_half")))
+    rows = rows.withColumn("_lent", F.substring(F.col("_next._text"), F.lit(1), F.col("_half"))).drop("_text")
+    rows = rows.withColumn("edited_sha256", F.sha2(F.concat("_head", "_lent").cast("binary"), 256))
+    rows = rows.withColumn("_head", collapsed(F.col("_head"))).withColumn("_c", F.length("_head"))
+    rows = rows.withColumn("_shift", F.greatest(F.lit(0), F.col("_c") - (reach - 1)))
+    rows = rows.withColumn("_tail", collapsed(F.concat(F.substring(F.col("_head"), F.col("_shift") + 1, F.lit(reach)), "_lent"))).drop("_head", "_lent")
+    rows = winnowed(rows, "_tail", "_new", "_shift")
+    # the last window inside the head, and all that was selected up to its minimum
+    low = lambda v: v.bitwiseAND(F.lit(_LOW))
+    head = F.struct(F.col("_fp").alias("fp"), (F.lit(_LOW) - (F.col("_c") - GRAM)).alias("least"), (F.lit(_LOW) - (F.col("_c") - reach)).alias("most"))
+    taken = let(head, lambda x: let(low(F.array_min(F.filter(x["fp"], lambda v: low(v).between(x["least"], x["most"])))), lambda least: F.filter(x["fp"], lambda v: low(v) >= least)))
+    kept = F.when(F.col("_c") >= reach, taken).otherwise(F.array().cast("array<long>"))
+    new = F.when((F.col("_shift") > 0) & (F.length("_tail") < reach), F.array().cast("array<long>")).otherwise(F.col("_new"))
+    rows = rows.withColumn("_efp", F.array_distinct(F.concat(kept, new))).withColumn("_eset", hashes(F.col("_efp"))).withColumn("_next_set", F.col("_next._set"))
     return rows.select(
         "doc_id",
         "n_chars",
@@ -129,5 +170,5 @@ def compare_with_edits(docs: DataFrame) -> DataFrame:
         printed(F.col("_efp")).alias("edited_fingerprint"),
         likeness("_set", "_eset").alias("near_edited"),
         likeness("_set", "_next_set").alias("near_next"),
-        "next_id",
+        F.col("_next.doc_id").alias("next_id"),
     )

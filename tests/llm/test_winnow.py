@@ -38,3 +38,37 @@ def test_white_space_makes_no_difference(spark):
     text = words(60)
     rows = [(1, text), (2, text.replace(" ", " \n\t ", 9)), (3, text.replace(" ", "\n"))]
     assert len({str(r.fingerprint) for r in winnow.fingerprints(spark.createDataFrame(rows, SCHEMA)).collect()}) == 1
+
+
+def direct(spark, texts: list[str]) -> list[tuple[str, set]]:
+    rows = winnow.winnowed(spark.createDataFrame(list(enumerate(texts)), SCHEMA), "text", "fp").orderBy("doc_id")
+    return [(r.p, set(r.h)) for r in rows.select(winnow.printed(rows.fp).alias("p"), winnow.hashes(rows.fp).alias("h")).collect()]
+
+
+def test_edits_and_likenesses_equal_those_computed_from_the_whole_edit(spark):
+    gap = lambda t: t.replace(" ", RNG.choice(["  ", " \n", "\t "]), RNG.randint(0, 4))
+    rows = [(k * 2, gap(words(RNG.randint(1, 40)))) for k in range(60)] + [(1, ""), (3, None), (5, "   "), (7, "x"), (9, "ab" * 11 + " "), (11, " " * 30), (13, "\U00020000" * 50), (15, "y" * 45), (17, "q" * 23), (19, "w" * 22)]
+    rows += [(21, "two texts of one id " * 4), (21, "the other text of it " * 3), (23, "a repeated row " * 5), (23, "a repeated row " * 5), ((1 << 63) - 1, "the greatest id " * 4), (-(1 << 63), "the least id " * 3), (None, "a row without id " * 3)]
+    out = winnow.compare_with_edits(spark.createDataFrame(rows, SCHEMA)).collect()
+    assert len(out) == len(rows)
+    text = {}
+    for i, t in rows:
+        text.setdefault(i, t or "")
+    ids = sorted(k for k in text if k is not None)
+    checked = 0
+    for r in out:
+        if r.doc_id is None or r.doc_id == 21 or r.next_id in (None, 21):
+            continue
+        follower = ids[(ids.index(r.doc_id) + 1) % len(ids)]
+        assert r.next_id == follower
+        own, other = text[r.doc_id], text[follower]
+        edit = own[: len(own) - len(own) // 2] + other[: len(own) // 2]
+        (p, a), (q, b), (_, c) = direct(spark, [own, edit, other]) if checked < 25 else ((r.fingerprint, set()), (r.edited_fingerprint, set()), ("", set()))
+        assert r.fingerprint == p and r.edited_fingerprint == q
+        if checked < 25:
+            assert r.near_edited == len(a & b) / len(a | b) and r.near_next == len(a & c) / len(a | c)
+        checked += 1
+    assert checked > 60
+    assert winnow.compare_with_edits(spark.createDataFrame([], SCHEMA)).collect() == []
+    alone = winnow.compare_with_edits(spark.createDataFrame([(4, "only one document here, its own next")], SCHEMA)).collect()
+    assert alone[0].next_id == 4 and alone[0].near_next == 1.0
