@@ -294,7 +294,7 @@ def loose_edges(sets: DataFrame, rows: DataFrame, similarity: float, bucket: int
         return written(tokens.join(counts, "b"), "jaccard-level")
 
     def compared(level: DataFrame) -> DataFrame:
-        small = level.where(F.col("members") <= bucket).select("set", "b").join(carried, "set")
+        small = level.where(F.col("members") <= bucket).select("set", "b").join(carried.hint("merge"), "set")
         dealt = _dealt(small.withColumn("part", F.lit(0)).withColumn("side", F.lit(0)).withColumn("root", F.col("set")), "b", ["set", "size", "sketch", "root"])
         return dealt.mapInPandas(_bucket_edges(similarity), edge_row)
 
@@ -305,7 +305,7 @@ def loose_edges(sets: DataFrame, rows: DataFrame, similarity: float, bucket: int
     first = met(sets.select("set", F.explode("c1").alias("b")))
     found = compared(first)
     dense = remaining(first, sets.select("set", "key", "th", F.size("c1").alias("_n")), SPLIT[0])
-    dense = written(rows.select("key", "th", "c2").join(dense, ["key", "th"]).dropDuplicates(["set"]).select("set", "c2"), "jaccard-dense")
+    dense = written(rows.select("key", "th", "c2").join(dense.hint("merge"), ["key", "th"]).dropDuplicates(["set"]).select("set", "c2"), "jaccard-dense")
     second = met(dense.select("set", F.explode("c2").alias("b")))
     found = found.unionByName(compared(second))
     hardest = remaining(second, dense.select("set", "c2", F.size("c2").alias("_n")), SPLIT[1])
@@ -462,7 +462,8 @@ def near_classes(docs: DataFrame, similarity: float = 0.8, recall: float = 0.999
     sets = written(sets.select(F.monotonically_increasing_id().alias("set"), "sig1", "sig2", "copies", "x.*"), "jaccard-distinct")
     loose = loose_edges(sets, rows, similarity, bucket, paths)
     loose = written(loose.join(sets.select(F.col("set").alias("node"), "copies", "key", "th"), "node"), "jaccard-groups")
-    content = texts.select("key", "th", F.col("_text").alias("data")).join(loose, ["key", "th"]).dropDuplicates(["node"])
+    # which documents are members grows with the corpus, so it is never broadcast
+    content = texts.select("key", "th", F.col("_text").alias("data")).join(loose.hint("merge"), ["key", "th"]).dropDuplicates(["node"])
     content = written(content.select(F.col("node").alias("set"), "root", "copies", "data"), "jaccard-content")
     blocks = content.groupBy("root").agg(F.greatest(F.ceil(F.count("*") / block), F.ceil(F.sum(F.length("data")) / BLOCK_BYTES)).cast("int").alias("_blocks"))
     dealt = _dealt(_block_pairs(content.join(blocks, "root"), "_blocks"), "root", ["set", "copies", "data"])

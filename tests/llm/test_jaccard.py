@@ -66,3 +66,47 @@ def test_one_of_each_and_empty(spark):
     expected = sorted({c for c, _ in brute(rows).values()})
     assert sorted(r.doc_id for r in one_of_each(frame(spark, rows)).collect()) == expected
     assert one_of_each(frame(spark, {})).collect() == []
+
+
+def test_repeated_ids_with_other_texts_stay_apart(spark):
+    rng = random.Random(8)
+    text = lambda: " ".join("".join(rng.choice("abcdefgh") for _ in range(5)) for _ in range(40))
+    a, b = text(), text()
+    rows = [(1, a, 0), (1, b, 0), (2, a, 0), (3, b, 0), (3, b, 0), (None, text(), 0), (None, None, 0), (5, None, 0)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, size int")
+    out = near_classes(docs).collect()
+    assert len(out) == len(rows)
+    of = {}
+    for r, (i, t, _) in zip(sorted(out, key=lambda r: (r.doc_id or 0, r.n_links)), sorted(rows, key=lambda r: (r[0] or 0)), strict=True):
+        of.setdefault(r.class_id, []).append(r.n_links)
+    assert sorted(len(v) for v in of.values()) == [1, 1, 1, 2, 3]
+    kept = one_of_each(docs).collect()
+    assert sorted(str(r.text) for r in kept) == sorted([a, b, str(None), str(None), next(t for i, t, _ in rows if i is None and t)])
+
+
+def hot(spark):
+    """A passage that most texts share, a large family of near copies, and a template with small differences."""
+    rng = random.Random(13)
+    word = lambda: "".join(rng.choice("abcdefghij") for _ in range(6))
+    passage, body, template = [word() for _ in range(30)], [word() for _ in range(100)], [word() for _ in range(60)]
+    out = {}
+    for _ in range(150):
+        out[len(out)] = " ".join([word() for _ in range(rng.randint(15, 40))] + passage + [word() for _ in range(rng.randint(5, 20))])
+    for k in range(60):
+        base = out[k].split()
+        base[rng.randrange(len(base))] = word()
+        out[len(out)] = " ".join(base)
+    for _ in range(120):
+        copy = list(body)
+        for _ in range(rng.randint(1, 3)):
+            copy[rng.randrange(len(copy))] = word()
+        out[len(out)] = " ".join(copy)
+    for _ in range(80):
+        out[len(out)] = " ".join(template + [word() for _ in range(rng.choice([2, 6, 9]))])
+    return out
+
+
+def test_hot_passages_families_and_templates_equal_brute_force(spark):
+    rows = hot(spark)
+    got = {r.doc_id: (r.class_id, r.n_links) for r in near_classes(frame(spark, rows), bucket=8, block=32).collect()}
+    assert got == brute(rows)
