@@ -5,15 +5,17 @@ divided by the item's own full score, so one threshold holds for all items. Item
 are numbered in blocks, and every term keeps its greatest impact in each block.
 Every document is cut into overlapping passages, each long enough to hold any item
 whole; each passage is a query. A block whose summed maxima stay below the
-threshold is skipped unread (weak AND over blocks); in the others every item is
-scored, and *all* items at or above the threshold are retrieved, not a top k. A
+threshold is skipped: its postings are not read (weak AND over blocks); in the others
+every item is scored, and *all* items at or above the threshold are retrieved, not a top k. A
 retrieved pair is a leak if enough of the item's question and of its answer (its
 last sentence) occurs in the document as word grams. A part of fewer than ``GRAM``
 words is one gram of its own length, sought among the document's grams of that length;
 so an item that is only one or two words is found wherever these stand.
 
 The index is broadcast only up to ``INDEX_BYTES`` of item text; larger sets are
-split into shards of at most that size and each shard makes one pass.
+split into shards of at most that size and each shard makes one pass. Item count, mean
+and greatest length and document frequencies are those of all items, counted before any
+shard is made, so a score is the same however many shards there are.
 
 Null and empty texts and items match nothing; repeated rows give repeated pairs;
 empty tables give empty results; further columns are ignored.
@@ -29,9 +31,11 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .common import doc_key, text_hash, written
+
 INDEX_BYTES = 32 << 20
 BLOCK_ITEMS = 16
 GRAM = 3
@@ -68,21 +72,37 @@ class Index:
     block_at: np.ndarray
     block_no: np.ndarray
     block_max: np.ndarray
+    block_post: np.ndarray
     longest: int
     questions: list[set]
     answers: list[set]
 
 
-def build_index(items: list[tuple[int, str]], k1: float = 1.2, b: float = 0.75) -> Index:
+@dataclass
+class Totals:
+    """Counts over all items: how many, their mean and greatest length, and items by word (of the words asked for)."""
+
+    items: int
+    mean: float
+    longest: int
+    frequency: Counter
+
+    @classmethod
+    def of(cls, items: list[tuple[int, str]]) -> Totals:
+        split = [words(t) for _, t in items]
+        lengths = [len(w) for w in split]
+        return cls(len(items), sum(lengths) / max(1, len(lengths)), max(lengths, default=1), Counter(w for c in split for w in set(c)))
+
+
+def build_index(items: list[tuple[int, str]], k1: float = 1.2, b: float = 0.75, totals: Totals | None = None) -> Index:
     items = [(i, t) for i, t in items if t and words(t)]
+    totals = totals or Totals.of(items)
     counts = [Counter(words(t)) for _, t in items]
-    lengths = [sum(c.values()) for c in counts]
-    mean = sum(lengths) / max(1, len(lengths))
-    frequency = Counter(w for c in counts for w in c)
-    terms = {w: k for k, w in enumerate(sorted(frequency))}
+    terms = {w: k for k, w in enumerate(sorted({w for c in counts for w in c}))}
     rows: list[tuple[int, int, float]] = []
-    for n, (c, length) in enumerate(zip(counts, lengths, strict=True)):
-        raw = {w: math.log(1 + (len(items) - frequency[w] + 0.5) / (frequency[w] + 0.5)) * tf * (k1 + 1) / (tf + k1 * (1 - b + b * length / mean)) for w, tf in c.items()}
+    for n, c in enumerate(counts):
+        length = sum(c.values())
+        raw = {w: math.log(1 + (totals.items - totals.frequency[w] + 0.5) / (totals.frequency[w] + 0.5)) * tf * (k1 + 1) / (tf + k1 * (1 - b + b * length / totals.mean)) for w, tf in c.items()}
         full = sum(raw.values())
         rows += [(terms[w], n, x / full) for w, x in raw.items()]
     rows.sort()
@@ -94,7 +114,7 @@ def build_index(items: list[tuple[int, str]], k1: float = 1.2, b: float = 0.75)
     greatest = np.maximum.reduceat(x, first) if len(first) else np.zeros(0)
     block_at = np.searchsorted(t[first], np.arange(len(terms) + 1)) if len(first) else np.zeros(len(terms) + 1, int)
     split = [question_answer(text) for _, text in items]
-    return Index(terms, np.array([i for i, _ in items], np.int64), at, d, x, block_at, block[first] if len(first) else np.zeros(0, int), greatest, max(lengths, default=1), [word_grams(q) for q, _ in split], [word_grams(a) for _, a in split])
+    return Index(terms, np.array([i for i, _ in items], np.int64), at, d, x, block_at, block[first] if len(first) else np.zeros(0, int), greatest, np.r_[first, len(t)], totals.longest, [word_grams(q) for q, _ in split], [word_grams(a) for _, a in split])
 
 
 def _expand(at: np.ndarray, terms: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -111,18 +131,17 @@ def retrieve(index: Index, queries: np.ndarray, terms: np.ndarray, threshold: fl
         return none
     blocks = int(index.block_no.max()) + 1
     row, entry = _expand(index.block_at, terms)
-    bound = np.bincount(queries[row] * blocks + index.block_no[entry], index.block_max[entry], minlength=(int(queries.max()) + 1) * blocks)
-    open_blocks = bound >= threshold - 1e-9
-    live = open_blocks.reshape(-1, blocks).any(axis=1)[queries]
-    queries, terms = queries[live], terms[live]
-    if not len(terms):
+    query = queries[row]
+    # only blocks that a query touches have a bound
+    pair, inverse = np.unique(query * blocks + index.block_no[entry], return_inverse=True)
+    open_blocks = np.bincount(inverse, index.block_max[entry]) >= threshold - 1e-9
+    read = open_blocks[inverse]
+    query, entry = query[read], entry[read]
+    if not len(entry):
         return none
-    row, entry = _expand(index.post_at, terms)
-    query, item = queries[row], index.post_item[entry]
-    keep = open_blocks[query * blocks + item // BLOCK_ITEMS]
-    query, item, impact = query[keep], item[keep], index.post_impact[entry][keep]
-    key, inverse = np.unique(query * len(index.item_ids) + item, return_inverse=True)
-    score = np.bincount(inverse, impact)
+    row, place = _expand(index.block_post, entry)
+    key, inverse = np.unique(query[row] * len(index.item_ids) + index.post_item[place], return_inverse=True)
+    score = np.bincount(inverse, index.post_impact[place])
     hit = score >= threshold - 1e-9
     return key[hit] // len(index.item_ids), key[hit] % len(index.item_ids), score[hit]
 
@@ -185,23 +204,49 @@ def _searched(shared, threshold: float, question_min: float, answer_min: float):
     return run
 
 
-def leaks(docs: DataFrame, items: DataFrame, threshold: float = 0.5, question_min: float = 0.5, answer_min: float = 0.5) -> DataFrame:
+def _counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Words of items, each with the item's number: what document frequencies are counted from."""
+    for batch in batches:
+        shard, word = [], []
+        for s, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+            mine = set(words(text))
+            shard += [s] * len(mine)
+            word += mine
+        yield pa.record_batch([pa.array(shard, pa.int32()), pa.array(word, pa.string())], names=["shard", "word"])
+
+
+def _measured(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        yield pa.record_batch([pa.array([len(words(t)) for t in batch.column(0).to_pylist()], pa.int64())], names=["n"])
+
+
+def leaks(docs: DataFrame, items: DataFrame, threshold: float = 0.5, question_min: float = 0.5, answer_min: float = 0.5, index_bytes: int = INDEX_BYTES) -> DataFrame:
     """Pairs ``doc_id, item_id`` of documents that hold a test item, with score and overlaps."""
     spark = docs.sparkSession
     items = items.select(F.col("item_id").cast("long"), "text").where("text is not null")
     total = items.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()[0]
-    shards = max(1, -(-total // INDEX_BYTES) * (2 if total > INDEX_BYTES else 1))
+    shards = 1 if total <= index_bytes else 2 * -(-total // index_bytes)
     rows = docs.select(F.col("doc_id").cast("long"), F.coalesce("text", F.lit("")).alias("text"))
+    find = lambda index: rows.mapInArrow(_searched(spark.sparkContext.broadcast(index), threshold, question_min, answer_min), SCHEMA)
+    if shards == 1:
+        return find(build_index([tuple(r) for r in items.collect()]))  # bounded by index_bytes
+    dealt = items.withColumn("shard", F.pmod(F.xxhash64("item_id", "text"), F.lit(shards)).cast("int"))
+    size = dealt.select("text").mapInArrow(_measured, "n long").where("n > 0").agg(F.count("*"), F.avg("n"), F.max("n")).first()
+    by_word = dealt.select("shard", "text").mapInArrow(_counted, "shard int, word string").groupBy("word", "shard").agg(F.count("*").alias("n"))
+    known = written(by_word.withColumn("all", F.sum("n").over(Window.partitionBy("word"))), "decontam-words")
     found = None
     for s in range(shards):
-        part = items if shards == 1 else items.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(shards)) == s)
-        index = build_index([tuple(r) for r in part.collect()])  # bounded by INDEX_BYTES a shard
-        one = rows.mapInArrow(_searched(spark.sparkContext.broadcast(index), threshold, question_min, answer_min), SCHEMA)
+        part = [tuple(r) for r in dealt.where(F.col("shard") == s).select("item_id", "text").collect()]  # about index_bytes / 2
+        frequency = Counter({r["word"]: r["all"] for r in known.where(F.col("shard") == s).select("word", "all").collect()})  # words of that shard
+        one = find(build_index(part, totals=Totals(size[0], size[1] or 1.0, size[2] or 1, frequency)))
         found = one if found is None else found.unionByName(one)
     return found
 
 
 def decontaminated(docs: DataFrame, items: DataFrame, **options: float) -> DataFrame:
-    """``docs`` without the documents that hold a test item; columns as they were."""
-    bad = leaks(docs, items, **options).select(F.col("doc_id").alias("_bad")).distinct()
-    return docs.join(bad, F.col("doc_id").cast("long") == F.col("_bad"), "left_anti")
+    """``docs`` without the documents that hold a test item; columns as they were. A row is
+    known by its id and a hash of its text."""
+    rows = docs.withColumn("_key", doc_key()).withColumn("_th", text_hash())
+    named = rows.select(F.xxhash64("_key", "_th").alias("doc_id"), "text")
+    bad = leaks(named, items, **options).select(F.col("doc_id").alias("_bad")).distinct()
+    return rows.withColumn("_bad", F.xxhash64("_key", "_th")).join(bad, "_bad", "left_anti").select(*docs.columns)
