@@ -16,8 +16,9 @@ windows of the row as repeated; an ``outer`` with one ``inner`` settles the row
 too; only the rest goes on. Digits are 64-bit hashes below a 64-bit leading hash.
 
 Texts: null counts as empty; texts under ``width`` bytes lose nothing; repeated
-rows repeat each other's windows; an empty table gives an empty result; further
-columns are ignored. The longest text must fit a task's memory about 40 times.
+rows repeat each other's windows; rows are known by a 64-bit hash of id and text, so
+other texts of a repeated id stay apart; an empty table gives an empty result;
+further columns are ignored. The longest text must fit a task's memory about 40 times.
 """
 
 from __future__ import annotations
@@ -30,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import as_binary, chunks, doc_key, written
+from .common import as_binary, chunks, row_key, written
 from .rolling import Spans, mix, window_min
 
 GRAM = 32
@@ -184,7 +185,7 @@ def _cleaned(width: int):
 
 def repeated_spans(docs: DataFrame, width: int = 200) -> DataFrame:
     """Runs ``key, lo, hi`` of bytes covered by a window that also starts elsewhere (runs may overlap)."""
-    texts = docs.select(doc_key().alias("key"), F.coalesce("text", F.lit("")).cast("binary").alias("data"))
+    texts = docs.select(row_key().alias("key"), F.coalesce("text", F.lit("")).cast("binary").alias("data"))
     first = texts.where(F.length("data") >= width)
     anchors = first.mapInArrow(_anchors(width), ROW)
     rows = written(_digit_pass(anchors), "suffix-pass1")
@@ -197,6 +198,6 @@ def repeated_spans(docs: DataFrame, width: int = 200) -> DataFrame:
 def remove_repeats(docs: DataFrame, width: int = 200) -> DataFrame:
     """Per document: bytes, removed bytes, maximal removed runs and the SHA-256 of what stays."""
     spans = repeated_spans(docs, width).groupBy("key").agg(F.collect_list(F.struct("lo", "hi")).alias("spans"))
-    texts = docs.select("doc_id", doc_key().alias("key"), F.coalesce("text", F.lit("")).cast("binary").alias("data"))
+    texts = docs.select("doc_id", row_key().alias("key"), F.coalesce("text", F.lit("")).cast("binary").alias("data"))
     joined = texts.join(spans, "key", "left").select("doc_id", "data", "spans")
     return joined.mapInArrow(_cleaned(width), "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")

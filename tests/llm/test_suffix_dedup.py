@@ -45,3 +45,11 @@ def test_equals_brute_force(spark):
 
 def test_empty_table(spark):
     assert run(spark, {}) == {}
+
+
+def test_repeated_ids_null_ids_and_repeated_rows(spark):
+    a, b, c = "a text that stands twice in the table, under two ids " * 3, "a text that occurs only once, under the first id and nowhere else at all", "no id"
+    rows = [(1, a), (1, b), (2, a), (None, c * 30), (3, None), (4, "repeated row that is long enough for a window or two of them"), (4, "repeated row that is long enough for a window or two of them")]
+    out = remove_repeats(spark.createDataFrame(rows, "doc_id long, text string"), WIDTH).collect()
+    got = sorted((r.doc_id or 0, r.n_bytes, r.n_removed) for r in out)
+    assert got == sorted([(1, len(a), len(a)), (1, len(b), 0), (2, len(a), len(a)), (0, 150, 150), (3, 0, 0)] + [(4, len(rows[5][1]), len(rows[5][1]))] * 2)
