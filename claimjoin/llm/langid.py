@@ -13,6 +13,12 @@ Four kinds of evidence meet in one posterior for each document:
 The counts are grouped aggregations over the text verdicts of *all* documents, so a
 host with a third of the rows is combined before it is exchanged.
 
+A declared language counts by its primary subtag (``pt`` of ``pt-BR``), of any length. In
+``documents`` the declared language is also what the text models are fitted on; so that it
+is not heard twice, ``identify_documents`` fits on a bounded sample of rows, counts the
+declared evidence by what the *texts* of all rows say, and ``held_out_accuracy`` tells how
+often the text alone is right on rows outside the sample's half.
+
 Null or absent evidence counts as none; a text without trigrams leaves the other
 evidence to decide. A document is accepted if its best posterior is at least
 ``accept`` and its text has a letter. Repeated rows have the same result; an empty
@@ -25,7 +31,7 @@ from collections.abc import Iterator, Sequence
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import as_binary, chunks, written
@@ -60,17 +66,20 @@ def _counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def train(labelled: DataFrame, sample_rows: int = 2000) -> tuple[list[str], np.ndarray]:
     """Languages and log probabilities ``[slot, language]``.
 
-    ``labelled`` has ``lang`` and ``text``; at most about ``sample_rows`` rows of each
-    language are used, chosen by a hash of the text. The model has ``SLOTS`` rows at
+    ``labelled`` has ``lang`` and ``text``; at most ``sample_rows`` rows of each
+    language are used, chosen by a hash of id and text. The model has ``SLOTS`` rows at
     any size of the corpus.
     """
-    labelled = labelled.where("lang is not null and length(text) > 2").select("lang", "text")
+    labelled = labelled.where("lang is not null and length(text) > 2").select("lang", "text", *[c for c in ("doc_id",) if c in labelled.columns])
     counts = {r.lang: r.n for r in labelled.groupBy("lang").agg(F.count("*").alias("n")).collect()}  # one row a language
     langs = sorted(counts)
     if not langs:
         return [], np.zeros((SLOTS, 0), np.float32)
+    # a share by hash, and never more than sample_rows of it, also where a row repeats
     share = F.coalesce(*[F.when(F.col("lang") == x, F.lit(min(1.0, sample_rows / counts[x]))) for x in langs])
-    sample = labelled.where(F.pmod(F.xxhash64("text"), F.lit(1_000_000)) < share * 1_000_000)
+    drawn = F.xxhash64(*[F.col(c) for c in labelled.columns if c != "lang"])
+    some = labelled.withColumn("_h", drawn).where(F.pmod("_h", F.lit(1_000_000)) < share * 1_000_000)
+    sample = some.withColumn("_rank", F.row_number().over(Window.partitionBy("lang").orderBy("_h"))).where(F.col("_rank") <= sample_rows)
     rows = sample.select("lang", F.col("text").cast("binary")).mapInArrow(_counted, "lang string, slot int, n long").groupBy("lang", "slot").agg(F.sum("n").alias("n")).toPandas()
     table = np.full((SLOTS, len(langs)), 0.5)
     table[rows["slot"].to_numpy(np.int64), rows["lang"].map({x: k for k, x in enumerate(langs)}).to_numpy(np.int64)] += rows["n"].to_numpy(float)
@@ -115,7 +124,7 @@ def identify(docs: DataFrame, model: tuple[Sequence[str], np.ndarray], *, key: C
     rows = docs.select(
         key.cast("long").alias("doc_id"),
         (host if host is not None else none).cast("string").alias("host"),
-        F.lower(F.substring((declared if declared is not None else none).cast("string"), 1, 2)).alias("declared"),
+        F.lower(F.regexp_extract((declared if declared is not None else none).cast("string"), r"^\s*([A-Za-z]*)", 1)).alias("declared"),
         (suffix if suffix is not None else none).cast("string").alias("suffix"),
         F.coalesce(text, F.lit("")).cast("binary").alias("_text"),
     ).withColumn("domain", F.when(F.size(F.split("host", r"\.")) > 2, F.regexp_extract("host", r"^[^.]*\.(.*)$", 1)).otherwise(F.col("host")))
@@ -169,6 +178,16 @@ def identify_documents(docs: DataFrame, sample_rows: int = 2000, accept: float =
     return identify(docs, train(docs, sample_rows), key=F.col("doc_id"), text=F.col("text"), host=F.col("source"), declared=F.col("lang"), accept=accept)
 
 
+def held_out_accuracy(docs: DataFrame, sample_rows: int = 2000) -> DataFrame:
+    """One row: rows of the half that the text models did not see, and the share whose text alone
+    names the declared language."""
+    half = F.pmod(F.xxhash64("doc_id", F.lit(11)), F.lit(2))
+    known = docs.where("lang is not null and length(text) > 2")
+    found = identify(known.where(half == 1), train(known.where(half == 0), sample_rows), key=F.col("doc_id"), text=F.col("text"))
+    both = found.select("doc_id", "text_lang").join(known.where(half == 1).select(F.col("doc_id").cast("long").alias("doc_id"), "lang"), "doc_id")
+    return both.agg(F.count("*").alias("rows"), F.avg((F.col("text_lang") == F.col("lang")).cast("double")).alias("accuracy"))
+
+
 def page_columns() -> dict[str, Column]:
     """Evidence columns of ``pages``: visible text, host, declared language and address suffix."""
     bare = F.regexp_replace(F.regexp_replace("html", r"(?is)<(script|style)\b.*?</\1>", " "), r"(?s)<[^>]*>", " ")
