@@ -1,16 +1,19 @@
 """Merkle fixity audit of WARC replicas.
 
 Pages become WARC records at exact offsets of archive files; a file holds the
-records of one range of page ids, so files are independent tasks. The leaves of the
-tree are record digests in offset order; ``FANOUT`` neighbours make an inner node,
-up to the file's root, and file roots make the nodes above them, up to one root.
-Two replicas are compared from the root down: of each level only children of
-mismatching nodes are looked at, so an intact branch is never opened.
-
-Null urls and bodies are empty ones; a null page id counts as -1, and all ids below
-0 share the first file. Repeated ids get
-a record each, in the order of their content. An empty archive has no node. Further
-columns are ignored.
+records of one range of page ids, so files are independent tasks. A leaf is the
+digest of a record's offset, length and bytes; ``FANOUT`` neighbours make an inner node,
+the digest of its offset range and its children, up to the file's root, and file
+roots make the nodes above them, up to one root. Both replicas' trees are built to
+the greater one's height, and compared from the root down: of each level only
+children of mismatching nodes are looked at, so an intact branch is never opened.
+
+Only digests, lengths and ids are exchanged; record bytes stay where they are read.
+
+Null urls and bodies are empty ones. A null page id stays null in the result; such
+records are spread over files below 0 by a hash of their content, so they are no one
+file. Negative ids have files below 0 too. Repeated ids get a record each, in the order
+of their content. An empty archive has no node. Further columns are ignored.
 """
 
 from __future__ import annotations
@@ -28,50 +31,83 @@ FANOUT = 16
 PAGES_PER_FILE = 1024
 
 
-def records(pages: DataFrame, pages_per_file: int = PAGES_PER_FILE) -> DataFrame:
-    """``file_no, record_no, page_id, offset, length, record`` (record: the exact bytes)."""
-    rows = pages.select(F.coalesce(F.col("page_id").cast("long"), F.lit(-1)).alias("page_id"), F.coalesce("url", F.lit("")).alias("url"), F.coalesce("html", F.lit("")).alias("html"))
+#: Files over which records without an id are spread.
+LOOSE_FILES = 1 << 20
+
+
+def _plain(pages: DataFrame, pages_per_file: int) -> DataFrame:
+    """``page_id, file_no, place, record, length``: the exact bytes of every record; ``place`` orders a file."""
+    rows = pages.select(F.col("page_id").cast("long").alias("page_id"), F.coalesce("url", F.lit("")).alias("url"), F.coalesce("html", F.lit("")).alias("html"))
     head = F.concat(
         F.lit("WARC/1.1\r\nWARC-Type: resource\r\nWARC-Target-URI: "),
         "url",
         F.lit("\r\nWARC-Record-ID: <urn:page:"),
-        F.col("page_id").cast("string"),
+        F.coalesce(F.col("page_id").cast("string"), F.lit("-1")),
         F.lit(">\r\nContent-Length: "),
         F.octet_length("html").cast("string"),
         F.lit("\r\n\r\n"),
     )
-    rows = rows.select("page_id", F.greatest(F.lit(0), F.floor(F.col("page_id") / pages_per_file)).cast("long").alias("file_no"), F.concat(head, "html", F.lit("\r\n\r\n")).cast("binary").alias("record"))
-    rows = rows.withColumn("length", F.octet_length("record").cast("long"))
-    order = Window.partitionBy("file_no").orderBy("page_id", "length", "record")
-    return rows.select("file_no", (F.row_number().over(order) - 1).cast("long").alias("record_no"), "page_id", (F.sum("length").over(order.rowsBetween(Window.unboundedPreceding, 0)) - F.col("length")).alias("offset"), "length", "record")
+    loose = F.lit(-1) - F.pmod(F.xxhash64("url", "html"), F.lit(LOOSE_FILES))
+    file_no = F.coalesce(F.floor(F.col("page_id") / pages_per_file).cast("long"), loose)
+    rows = rows.select("page_id", file_no.alias("file_no"), F.concat(head, "html", F.lit("\r\n\r\n")).cast("binary").alias("record"))
+    return rows.withColumn("length", F.octet_length("record").cast("long"))
+
+
+def _placed(rows: DataFrame, by: str) -> DataFrame:
+    """``record_no`` and ``offset`` in each file, in the order of page id, length and ``by``."""
+    order = Window.partitionBy("file_no").orderBy("page_id", "length", by)
+    return rows.withColumn("record_no", (F.row_number().over(order) - 1).cast("long")).withColumn("offset", F.sum("length").over(order.rowsBetween(Window.unboundedPreceding, 0)) - F.col("length"))
+
+
+def records(pages: DataFrame, pages_per_file: int = PAGES_PER_FILE) -> DataFrame:
+    """``file_no, record_no, page_id, offset, length, record`` (record: the exact bytes)."""
+    rows = _placed(_plain(pages, pages_per_file).withColumn("digest", F.sha2("record", 256)), "digest")
+    return rows.select("file_no", "record_no", "page_id", "offset", "length", "record")
 
 
 def leaves(archive: DataFrame) -> DataFrame:
-    """Digests of records: ``level`` 0, one file's records side by side."""
-    return archive.select("file_no", "record_no", "page_id", "offset", "length", F.sha2("record", 256).alias("digest"))
+    """Leaves of the records of an archive: ``file_no, record_no, page_id, offset, length, digest``."""
+    return _leaf(archive.select("file_no", "record_no", "page_id", "offset", "length", F.sha2("record", 256).alias("digest")))
 
 
-def tree(leaf: DataFrame, pages_per_file: int = PAGES_PER_FILE) -> list[DataFrame]:
-    """Levels of nodes ``file_no, node, digest``, leaves first; above a file's root ``file_no``
-    is null and ``node`` numbers the ranges of files. The last level is the root."""
-    levels = [leaf.select("file_no", F.col("record_no").alias("node"), "digest")]
-    joined = lambda: F.sha2(F.concat_ws("", F.transform(F.array_sort(F.collect_list(F.struct("node", "digest"))), lambda x: F.concat(x["node"].cast("string"), F.lit(":"), x["digest"], F.lit(";")))), 256).alias("digest")
+def _leaf(rows: DataFrame) -> DataFrame:
+    """The digest of a record with its place: the same bytes elsewhere are another leaf."""
+    return rows.withColumn("digest", F.sha2(F.concat_ws(":", F.col("offset").cast("string"), F.col("length").cast("string"), "digest"), 256))
+
+
+def heights(leaf: DataFrame) -> tuple[int, int, int] | None:
+    """Greatest record number, and least and greatest file number."""
+    most, low, high = leaf.agg(F.max("record_no"), F.min("file_no"), F.max("file_no")).first()
+    return None if low is None else (most, low, high)
 
-    def up(level: DataFrame) -> DataFrame:
-        return written(level.withColumn("_p", F.floor(F.col("node") / FANOUT).cast("long")).groupBy("file_no", F.col("_p")).agg(joined()).withColumnRenamed("_p", "node"), "fixity-level")
 
-    # levels inside files: enough for a file of pages_per_file records, and as many as repeated ids ask for
-    most = leaf.agg(F.max("record_no")).first()[0]
-    span = 1
-    while span <= (most or 0):
+def tree(leaf: DataFrame, span: tuple[int, int, int] | None = None) -> list[DataFrame]:
+    """Levels of nodes ``file_no, node, start, end, digest``, leaves first; above a file's root ``file_no``
+    is null and ``node`` numbers the ranges of files. The last level is the root. ``span`` (of
+    ``heights``) sets the height; it must cover the tree's own."""
+    levels = [leaf.select("file_no", F.col("record_no").alias("node"), F.col("offset").alias("start"), (F.col("offset") + F.col("length")).alias("end"), "digest")]
+    told = lambda x: F.concat(x["node"].cast("string"), F.lit(":"), x["digest"], F.lit(";"))
+    joined = F.sha2(F.concat(F.min("start").cast("string"), F.lit("-"), F.max("end").cast("string"), F.lit(";"), F.concat_ws("", F.transform(F.array_sort(F.collect_list(F.struct("node", "digest"))), told))), 256)
+    made = [F.min("start").alias("start"), F.max("end").alias("end"), joined.alias("digest")]
+
+    def up(level: DataFrame) -> DataFrame:
+        return written(level.withColumn("_p", F.floor(F.col("node") / FANOUT).cast("long")).groupBy("file_no", F.col("_p")).agg(*made).withColumnRenamed("_p", "node"), "fixity-level")
+
+    span = span or heights(leaf)
+    if span is None:
+        return levels
+    most, low, high = span
+    reach = 1
+    while reach == 1 or reach <= most:  # enough levels for the longest file, whatever its repeated ids
         levels.append(up(levels[-1]))
-        span *= FANOUT
-    roots = levels[-1].groupBy("file_no").agg(joined()).select(F.lit(None).cast("long").alias("file_no"), F.col("file_no").alias("node"), "digest")
+        reach *= FANOUT
+    # files are counted from the first one, so that ranges of them meet in one root
+    roots = levels[-1].groupBy("file_no").agg(*made).select(F.lit(None).cast("long").alias("file_no"), (F.col("file_no") - low).alias("node"), "start", "end", "digest")
     levels.append(written(roots, "fixity-level"))
-    low, high = leaf.agg(F.min("file_no"), F.max("file_no")).first()
-    while low is not None and low != high:
+    high -= low
+    while high > 0:
         levels.append(up(levels[-1]))
-        low, high = low // FANOUT, high // FANOUT
+        high //= FANOUT
     return levels
 
 
@@ -85,32 +121,35 @@ def audit(mine: DataFrame, theirs: DataFrame, pages_per_file: int = PAGES_PER_FI
     """Records that differ: ``page_id, file_no, record_no, offset, length, fault``
     (``corrupt``, ``missing`` in the second replica, or ``extra`` there).
 
-    Inputs are leaves of two replicas; equal roots end the audit after one comparison.
+    Inputs are leaves of two replicas, whose files may have any number of pages
+    (``pages_per_file`` is only what they were made with): the trees' height follows from
+    the leaves. Equal roots end the audit after one comparison.
     """
     mine, theirs = written(mine, "fixity-a"), written(theirs, "fixity-b")
-    a, b = tree(mine, pages_per_file), tree(theirs, pages_per_file)
-    # replicas of different height: compare from the lower root
-    height = max(len(a), len(b))
-    inner_a, inner_b = len(a), len(b)
-    if inner_a != inner_b:
+    sizes = [x for x in (heights(mine), heights(theirs)) if x is not None]
+    if len(sizes) < 2:  # one replica is empty: there is no tree to descend
         return _leaf_faults(mine, theirs, None)
+    span = (max(x[0] for x in sizes), min(x[1] for x in sizes), max(x[2] for x in sizes))
+    a, b = tree(mine, span), tree(theirs, span)
     bad = None
-    for level in range(height - 1, 0, -1):
+    for level in range(len(a) - 1, 0, -1):
         x, y = a[level], b[level]
         if bad is not None:
-            x, y = (_children(f, bad) for f in (x, y))
+            x, y = (_children(f, bad, span[1]) for f in (x, y))
         bad = written(_differing(x, y), "fixity-bad")
     return _leaf_faults(mine, theirs, bad)
 
 
-def _children(level: DataFrame, bad: DataFrame) -> DataFrame:
-    """Nodes below the mismatching ones: of a file's inner nodes, or of ranges of files."""
-    parents = bad.select(F.col("file_no").alias("_f"), F.col("node").alias("_n"))
-    inside = (F.col("_f").eqNullSafe(F.col("file_no"))) & (F.col("_n") == F.floor(F.col("node") / FANOUT))
-    file_root = F.col("_f").isNull() & F.col("file_no").isNotNull() & (F.col("_n") == F.col("file_no"))
-    keyed = level.withColumn("_k", F.explode(F.array(F.concat_ws("/", F.coalesce(F.col("file_no").cast("string"), F.lit("-")), F.floor(F.col("node") / FANOUT).cast("string")), F.concat_ws("/", F.lit("-"), F.coalesce(F.col("file_no"), F.floor(F.col("node") / FANOUT)).cast("string")))))
-    own = parents.withColumn("_k", F.concat_ws("/", F.coalesce(F.col("_f").cast("string"), F.lit("-")), F.col("_n").cast("string")))
-    return keyed.join(own, "_k").where(inside | file_root).select("file_no", "node", "digest").distinct()
+def _children(level: DataFrame, bad: DataFrame, first_file: int) -> DataFrame:
+    """Nodes below the mismatching ones: of a file's inner nodes, of its root, or of ranges of files.
+
+    ``_k`` names a parent: a file and a number, or no file for what stands above files.
+    """
+    above = F.floor(F.col("node") / FANOUT).cast("long")
+    name = lambda file, node: F.concat_ws("/", F.coalesce(file.cast("string"), F.lit("-")), node.cast("string"))
+    of_root = name(F.lit(None).cast("long"), F.coalesce(F.col("file_no") - first_file, above))
+    parents = bad.select(name(F.col("file_no"), F.col("node")).alias("_k")).distinct()
+    return level.withColumn("_k", F.explode(F.array_distinct(F.array(name(F.col("file_no"), above), of_root)))).join(parents, "_k").select("file_no", "node", "digest").distinct()
 
 
 def _leaf_faults(mine: DataFrame, theirs: DataFrame, bad: DataFrame | None) -> DataFrame:
@@ -124,17 +163,30 @@ def _leaf_faults(mine: DataFrame, theirs: DataFrame, bad: DataFrame | None) -> D
     return both.select(pick("page_id"), "file_no", "record_no", pick("offset"), pick("length"), fault.alias("fault"))
 
 
-def faulty_replica(archive: DataFrame, every: int = 101, lost: int = 977) -> DataFrame:
-    """A replica with planted faults: of every ``every``-th page one byte changed, every ``lost``-th record lost."""
+def _faulty(rows: DataFrame, every: int, lost: int) -> DataFrame:
     middle = F.floor(F.col("length") / 2).cast("int")
     flipped = F.concat(F.substring("record", F.lit(1), middle), F.when(F.substring("record", middle + 1, F.lit(1)) == F.lit(b"#"), F.lit(b"$")).otherwise(F.lit(b"#")), F.substring("record", middle + 2, F.col("length").cast("int")))
-    return archive.where(F.pmod("page_id", F.lit(lost)) != 3).withColumn("record", F.when(F.pmod("page_id", F.lit(every)) == 7, flipped).otherwise(F.col("record")))
+    hit = F.coalesce(F.pmod("page_id", F.lit(every)) == 7, F.lit(False))
+    kept = F.coalesce(F.pmod("page_id", F.lit(lost)) != 3, F.lit(True))
+    return rows.withColumn("_kept", kept).withColumn("record", F.when(hit, flipped).otherwise(F.col("record")))
 
 
-def planted_audit(pages: DataFrame) -> DataFrame:
-    """Audit of ``pages`` as an archive against its replica with planted faults."""
-    archive = records(pages)
-    return audit(leaves(archive), leaves(faulty_replica(archive)))
+def faulty_replica(archive: DataFrame, every: int = 101, lost: int = 977) -> DataFrame:
+    """A replica with planted faults: of every ``every``-th page one byte changed, every ``lost``-th record lost."""
+    return _faulty(archive, every, lost).where("_kept").drop("_kept")
+
+
+def planted_audit(pages: DataFrame, every: int = 101, lost: int = 977) -> DataFrame:
+    """Audit of ``pages`` as an archive against its replica with planted faults.
+
+    Both replicas' digests are taken where a page is read; places follow from lengths.
+    """
+    rows = _plain(pages, PAGES_PER_FILE).withColumn("digest", F.sha2("record", 256))
+    rows = _faulty(rows, every, lost).withColumn("_theirs", F.sha2("record", 256)).drop("record")
+    placed = written(_placed(rows, "digest"), "fixity-places")
+    keep = ["file_no", "record_no", "page_id", "offset", "length"]
+    theirs = placed.where("_kept").select(*keep, F.col("_theirs").alias("digest"))
+    return audit(_leaf(placed.select(*keep, "digest")), _leaf(theirs))
 
 
 def oracle(every: int = 101, lost: int = 977) -> str:
