@@ -259,6 +259,114 @@ def test_boilerplate_lines(spark):
     out = {r.doc_id: r for r in line_dedup.remove_boilerplate(frame(spark, rows)).collect()}
     assert all(out[k].n_removed == 1 and "buy now" not in out[k].text for k in range(40))
     assert all(out[60 + k].n_removed == 0 for k in range(40))
-    assert out[200].text == "buy now"  # nothing else in it: left whole
+    assert out[200].text == "" and out[200].n_removed == 1  # nothing else in it: empty
     assert out[201].n_removed == 2 and out[201].text == "\n" + rows[81][1].rpartition("\n")[2]
     assert out[100].text is None and out[100].n_lines == 0
+
+
+# ------------------------------------------------------------------ rows of one id, hard inputs, held-out figures
+
+
+def test_items_in_shards_have_the_same_scores(spark):
+    items = [(k, f"{words(14).capitalize()}. {words(6).capitalize()}.") for k in range(60)]
+    docs = [(k, words(60) + " " + items[k % 60][1] + " " + words(40)) for k in range(40)]
+    docs += [(100 + k, words(30) + " " + items[k][1].rpartition(" ")[0] + " " + words(30)) for k in range(20)]
+    d, t = spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")
+    read = lambda **o: {(r.doc_id, r.item_id): round(r.score, 9) for r in decontam.leaks(d, t, **o).collect()}
+    whole = read()
+    assert len(whole) >= 50 and read(index_bytes=1500) == whole
+
+
+def test_blocks_below_the_threshold_are_not_read():
+    items = [(k, words(12)) for k in range(200)]
+    index = decontam.build_index(items)
+    index.post_impact = index.post_impact.copy()
+    query = sorted({index.terms[w] for w in decontam.words(items[5][1])})
+    own = 5 // decontam.BLOCK_ITEMS
+    other = index.post_item // decontam.BLOCK_ITEMS != own
+    index.post_impact[other] = np.nan  # reading any of them would spoil a score
+    q, i, s = decontam.retrieve(index, np.zeros(len(query), np.int64), np.array(query), 0.9)
+    assert i.tolist() == [5] and np.allclose(s, 1.0)
+
+
+def test_decontaminated_keeps_the_other_text_of_an_id(spark):
+    items = spark.createDataFrame([(1, "the question has some words here. and an answer follows it.")], "item_id long, text string")
+    docs = frame(spark, [(1, "x the question has some words here. and an answer follows it. y", "en", "a"), (1, words(30), "en", "a"), *ODD])
+    kept = decontam.decontaminated(docs, items)
+    assert kept.columns == docs.columns and kept.count() == 1 + len(ODD)
+
+
+def test_lines_of_one_id_with_two_texts(spark):
+    rows = [(k, f"{words(9)}\nbuy now", "en", f"s{k}") for k in range(9)]
+    rows += [(50, f"first\nbuy now\n{words(5)}", "en", "s1"), (50, "own line\nkept line", "en", "s2"), *ODD]
+    out = line_dedup.remove_boilerplate(frame(spark, rows)).collect()
+    texts = sorted(r.text for r in out if r.doc_id == 50)
+    assert texts[1] == "own line\nkept line" and texts[0].startswith("first\n") and "buy now" not in texts[0]
+    assert line_dedup.remove_boilerplate(frame(spark, [])).collect() == []
+
+
+def test_held_out_accuracy_of_the_text_models(spark):
+    letters = {"fil": "etaoinshr", "fi": "äöüßcnrhk", "cc": "éèçaouxvl"}
+    rows = [(k, words(40, letters=letters[x]), x, f"{x}.example.org") for k, x in enumerate(["fil", "fi", "cc"] * 60)]
+    told = langid.held_out_accuracy(frame(spark, rows)).first()
+    assert told.rows > 50 and told.accuracy == 1.0
+    # declared codes of any length are their own
+    out = {r.doc_id: r.lang_pred for r in langid.identify_documents(frame(spark, [*rows, (900, "7 7 7", "fil", None), (901, "7 7 7", "fi", None)])).collect()}
+    assert out[900] == "fil" and out[901] == "fi"
+
+
+def test_sample_of_the_language_models_is_bounded(spark):
+    rows = [(7, words(20), "aa", "h")] * 300 + [(k, words(20), "aa", "h") for k in range(1000, 1100)] + [(k, words(20, letters="xyzq"), "bb", "h") for k in range(2000, 2050)]
+    langs, table = langid.train(frame(spark, rows), sample_rows=40)
+    assert langs == ["aa", "bb"] and np.isfinite(table).all()
+
+
+def test_pages_by_all_evidence(spark):
+    letters = {"aa": "etaoinshr", "bb": "äöüßcnrhk"}
+    docs = frame(spark, [(k, words(40, letters=letters[x]), x, "h") for k, x in enumerate(["aa", "bb"] * 40)])
+    html = lambda x, body: f'<html lang="{x}"><script>var etaoin = 1</script><p>{body}</p></html>'
+    rows = [(k, f"https://w{k % 3}.site{i}.{x}x/p", html(x, words(30, letters=letters[x]))) for i, x in enumerate(["aa", "bb"]) for k in range(i * 100, i * 100 + 30)]
+    rows += [(500, "https://w0.site0.aax/q", html("aa", "1 2 3")), (501, "https://new.site1.bbx/q", "<p>4 5</p>"), (502, None, None), (None, "http://x.aax/", "<b>")]
+    out = {r.doc_id: r.lang_pred for r in langid.identify_pages(spark.createDataFrame(rows, "page_id long, url string, html string"), docs).collect()}
+    assert len(out) == len(rows)
+    assert all(out[k] == "aa" for k in range(30)) and all(out[100 + k] == "bb" for k in range(30))
+    assert out[500] == "aa" and out[501] == "bb"
+
+
+def test_replicas_of_different_height_descend_one_tree(spark, monkeypatch):
+    p = pages(spark, 3000)
+    archive = fixity.records(p, 16)
+    bad = archive.where("page_id < 2000").withColumn("record", F.when(F.col("page_id") == 7, F.concat("record", F.lit(b"!"))).otherwise(F.col("record")))
+    whole = fixity._leaf_faults
+    seen = []
+    monkeypatch.setattr(fixity, "_leaf_faults", lambda a, b, n: seen.append(n) or whole(a, b, n))
+    got = {(r.page_id, r.fault) for r in fixity.audit(fixity.leaves(archive), fixity.leaves(bad)).collect()}
+    assert got == {(7, "corrupt")} | {(k, "missing") for k in range(2000, 3000)} and seen[0] is not None
+    # one record a file, moved bytes, ids below 0 and none
+    few = spark.createDataFrame([(-5000, "u", "x"), (None, "v", "y"), (None, "w", "z"), (10**12, "u", "q"), (4, None, None), (4, None, None)], "page_id long, url string, html string")
+    one = fixity.records(few)
+    moved = one.withColumn("offset", F.when(F.col("page_id") == 10**12, F.col("offset") + 1).otherwise(F.col("offset")))
+    assert [r.page_id for r in fixity.audit(fixity.leaves(one), fixity.leaves(moved)).collect()] == [10**12]
+    assert fixity.audit(fixity.leaves(one), fixity.leaves(one)).collect() == []
+    assert fixity.audit(fixity.leaves(one), fixity.leaves(one.where("false"))).count() == 6
+
+
+def test_secrets_of_letters_and_held_out_figures(spark):
+    rng = random.Random(6)
+    pick = lambda n, a: "".join(rng.choice(a) for _ in range(n))
+    rows, known = [], []
+    for k in range(300):
+        kind = k % 5
+        piece = [f"password: {pick(12, 'abcdefghXYZ')}", f'api_key="{pick(24, "0123456789abcdef")}"', pick(16, "0123456789"), f"the key word {words(1)}", f"see http://h{k}.example.com/a1"][kind]
+        rows.append((k, f"{words(8)} {piece} {words(5)}", "en", "a"))
+    found = secrets.findings(frame(spark, rows + ODD))
+    pieces = {r.piece.strip('"') for r in found.collect()}
+    assert all(t.split("password: ")[1].split()[0] in pieces for _, t, _, _ in rows if "password: " in t)
+    described = secrets.described(found, secrets.dictionary(frame(spark, rows))).cache()
+    known = described.select("doc_id", "pos", (F.col("doc_id") % 5).isin(0, 1).alias("secret")).where("doc_id < 300")
+    labelled = secrets.label_findings(described, known)
+    figures = secrets.held_out(labelled).first()
+    assert figures.findings > 20 and figures.precision >= 0.95 and figures.recall >= 0.95
+    scanned = secrets.scan(frame(spark, rows + ODD), labelled).where("is_secret").select("doc_id").distinct().collect()
+    assert {r.doc_id for r in scanned} >= {k for k in range(300) if k % 5 in (0, 1)}
+    assert secrets.scan(frame(spark, [])).collect() == []
