@@ -42,17 +42,20 @@ def admitted(arrivals: list[int], limit: int, service_us: int) -> list[bool]:
 def admit(requests: DataFrame, limit: int, service_us: int) -> DataFrame:
     """``worker, fid, arrival_us, ok``: a refused request goes back to the feeder.
 
-    Whether one request is refused depends on all before it at its worker, so each
-    worker's trace is one sequential group; a worker's trace of one window is bounded
-    by its own service rate.
+    Whether a request is refused depends on those in flight before it, so a trace is
+    sequential; but after a gap of one service time nothing is in flight, and each
+    stretch between such gaps is a group of its own.
     """
 
     def run(frame: pd.DataFrame) -> pd.DataFrame:
         frame = frame.sort_values(["arrival_us", "fid"])
-        return frame.assign(ok=admitted(frame["arrival_us"].tolist(), limit, service_us))
+        return frame.assign(ok=admitted(frame["arrival_us"].tolist(), limit, service_us))[["worker", "fid", "arrival_us", "ok"]]
 
-    rows = requests.select("worker", "fid", "arrival_us")
-    return rows.groupBy("worker").applyInPandas(run, "worker long, fid long, arrival_us long, ok boolean")
+    w = Window.partitionBy("worker").orderBy("arrival_us", "fid")
+    gap = F.coalesce(F.col("arrival_us") - F.lag("arrival_us").over(w), F.lit(0)) >= service_us
+    rows = requests.select("worker", "fid", "arrival_us").withColumn("_new", gap.cast("long"))
+    rows = rows.withColumn("piece", F.sum("_new").over(w.rowsBetween(Window.unboundedPreceding, 0))).drop("_new")
+    return rows.groupBy("worker", "piece").applyInPandas(run, "worker long, fid long, arrival_us long, ok boolean")
 
 
 def cap_outstanding(requests: DataFrame, limit: int, rtt_us: int) -> DataFrame:

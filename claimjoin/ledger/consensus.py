@@ -91,11 +91,13 @@ def masters(changes: list[tuple[int, list[str]]], quorum: int) -> list[tuple[int
 def stale(commands: DataFrame, terms: DataFrame) -> DataFrame:
     """Commands ``seq, at_us, term`` of a master whose term had ended: replicas drop them.
 
-    ``terms``: ``from_us, term``, a handful of rows.
+    ``terms``: ``from_us, term``, one row an election, which fold into one expression.
     """
-    w = F.max(F.when(F.col("from_us") <= F.col("at_us"), F.col("t_term")))
-    now = commands.crossJoin(F.broadcast(terms.select("from_us", F.col("term").alias("t_term")))).groupBy("seq", "at_us", "term").agg(w.alias("current"))
-    return now.where("term < current")
+    known = sorted((r["from_us"], r["term"]) for r in terms.select("from_us", "term").collect())  # one row an election
+    current = F.lit(None).cast("int")
+    for start, term in known:
+        current = F.when(F.col("at_us") >= start, F.lit(term)).otherwise(current)
+    return commands.withColumn("current", current).where("term < current")
 
 
 def least_fatal(spark: SparkSession, placement: list[str], quorum: int) -> DataFrame:

@@ -34,17 +34,22 @@ def simulate(arrivals: list[int], commit_us: int, cap: int | None = None) -> lis
 def exact(requests: DataFrame, commit_us: int, cap: int | None = None) -> DataFrame:
     """Exact form for ``shard, arrival_us``.
 
-    Without a cap a gap of at least two commit times resets the queue, so a shard's
-    trace falls into independent pieces; with a cap a backlog has no such bound and
-    a shard is one piece.
+    A shard's trace falls into pieces that share no queue. Without a cap a gap of two
+    commit times starts one. With a cap, a request is surely done two commit times
+    after a server that takes ``cap`` requests a commit one by one would be done with
+    it (all later batches are full, or the queue was empty meanwhile), and that time is
+    a running maximum; a request that comes later starts a new piece.
     """
     w = Window.partitionBy("shard").orderBy("arrival_us")
     rows = requests.select(F.col("shard").cast("long").alias("shard"), "arrival_us")
     if cap is None:
-        gap = F.coalesce(F.col("arrival_us") - F.lag("arrival_us").over(w), F.lit(0)) >= 2 * commit_us
-        rows = rows.withColumn("_new", gap.cast("long")).withColumn("piece", F.sum("_new").over(w.rowsBetween(Window.unboundedPreceding, 0))).drop("_new")
+        idle = F.coalesce(F.col("arrival_us") - F.lag("arrival_us").over(w), F.lit(0)) >= 2 * commit_us
     else:
-        rows = rows.withColumn("piece", F.lit(0).cast("long"))
+        # in units of a cap-th of a microsecond, so that all stays whole numbers
+        i = F.row_number().over(w).cast("long")
+        rows = rows.withColumn("_i", i).withColumn("_busy", F.max(F.col("arrival_us") * cap - (F.col("_i") - 1) * commit_us).over(w.rowsBetween(Window.unboundedPreceding, 0)) + F.col("_i") * commit_us + 2 * cap * commit_us)
+        idle = F.coalesce(F.col("arrival_us") * cap >= F.lag("_busy").over(w), F.lit(False))
+    rows = rows.withColumn("_new", idle.cast("long")).withColumn("piece", F.sum("_new").over(w.rowsBetween(Window.unboundedPreceding, 0))).select("shard", "arrival_us", "piece")
 
     def run(key: tuple, frame: pd.DataFrame) -> pd.DataFrame:
         done = simulate(np.sort(frame["arrival_us"].to_numpy()).tolist(), commit_us, cap)

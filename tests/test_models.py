@@ -8,7 +8,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from claimjoin import catalog_queries as q
-from claimjoin import fixtures, ids
+from claimjoin import fixtures, ids, measures
 from claimjoin.feeder import files, retry, throttle
 from claimjoin.hashing import ring, stable_hash_value
 from claimjoin.ledger import claims, consensus, groupcommit, shards
@@ -205,3 +205,84 @@ def test_plans(spark):
     assert "CartesianProduct" not in plan and "BroadcastNestedLoopJoin" not in plan
     plan = q.QUERIES["j1_join_w2"](spark, D)._jdf.queryExecution().executedPlan().toString()
     assert "o_totalprice" not in plan.split("ReadSchema")[-1]
+
+
+def test_table_functions(spark):
+    from claimjoin.functions import udtf
+
+    spark.udtf.register("attempt_times", udtf.AttemptTimes)
+    spark.udtf.register("parse_event_id_rows", udtf.ParseEventId)
+    assert [tuple(r) for r in spark.sql("select * from attempt_times(1.0D, 2.0D, 4)").collect()] == [(0, 0), (1, 1_000_000), (2, 3_000_000), (3, 7_000_000)]
+    rows = spark.sql("select i.n, p.* from values (1, 's:00002:5'), (2, 'bad'), (3, 'a:b:c'), (4, null), (5, 'x:1:') as i(n, id), lateral parse_event_id_rows(i.id) p").collect()
+    assert [tuple(r) for r in rows] == [(1, "s", 2, 5)]
+
+
+def test_capped_commits_and_admission_in_pieces(spark):
+    rng = random.Random(17)
+    for cap, gap in ((1, 120), (3, 60), (5, 30)):
+        at, rows = 0, []
+        for k in range(400):
+            at += 10_000 if k % 100 == 99 else rng.choice([0, 1, 5, gap])
+            rows.append((k % 2, at + k, k))
+        frame = spark.createDataFrame(rows, "shard long, arrival_us long, fid long")
+        got, pieces = {}, set()
+        for r in groupcommit.exact(frame, 100, cap).collect():
+            got.setdefault(r.shard, []).append((r.start_us, r.done_us, r.n_requests, r.wait_us))
+            pieces.add((r.shard, r.piece))
+        for s in range(2):
+            assert sorted(got[s]) == groupcommit.simulate(sorted(a for x, a, _ in rows if x == s), 100, cap)
+        ok = {r.fid: r.ok for r in throttle.admit(frame.withColumnRenamed("shard", "worker"), cap, 100).collect()}
+        for s in range(2):
+            mine = sorted((a, k) for x, a, k in rows if x == s)
+            assert [ok[k] for _, k in mine] == throttle.admitted([a for a, _ in mine], cap, 100)
+    assert len(pieces) > 2  # idle times split the traces
+
+
+def test_lookup_in_a_log_that_is_nearly_in_order(spark):
+    rng = random.Random(23)
+    slack, rows = 50, []
+    for k in range(300):
+        t = 10 * k
+        rows.append((k % 2, 0, t, k, rng.randint(1, 9), t + rng.randint(0, slack)))
+    log = spark.createDataFrame(rows, "server long, process long, ts_us long, pid long, len long, written_us long")
+    found = {r.fid: r.start for r in sparse.locate_unsorted(sparse.build_unsorted(log, "written_us", 100), log.select(F.col("pid").alias("fid"), "server", "process", "ts_us"), slack).collect()}
+    for server in range(2):
+        offset, starts = 0, 0
+        for r in sorted((x for x in rows if x[0] == server), key=lambda x: (x[5], x[3])):
+            assert found[r[3]] <= offset  # reading forward from the start meets the record
+            starts += found[r[3]] > 0
+            offset += r[4]
+        assert starts > 100  # and most lookups do not begin at the log's
+
+
+def test_partitions_are_pruned_for_a_lookup(spark, tmp_path):
+    native.write_primary(fixtures.w1_primary(spark, D), str(tmp_path / "p"))
+    stored = spark.read.parquet(str(tmp_path / "p"))
+    days = [r[0] for r in stored.select("p_date").distinct().orderBy("p_date").collect()]
+    refs = fixtures.w1_primary(spark, D).select(F.col("pid").alias("ref"), F.col("p_ts_us").alias("ref_ts_us"), F.date_format(F.timestamp_micros("p_ts_us"), "yyyy-MM-dd").alias("d")).where(F.col("d") == str(days[3])).drop("d")
+    refs.write.parquet(str(tmp_path / "r"))
+    out = native.pruned_lookup(spark.read.parquet(str(tmp_path / "r")).where("ref >= 0"), stored)
+    assert out.count() == refs.count() and "dynamicpruning" in out._jdf.queryExecution().executedPlan().toString()
+
+
+def test_approximate_latency_is_near_the_exact_one(spark):
+    rows = q.with_race(spark, "/root/testdata/sf0.01").select("f_ts_us", "ready_us")
+    exact, near = (measures.latency(rows, "f_ts_us", "ready_us", approximate=a).first() for a in (False, True))
+    assert near.n == exact.n and abs(near.p50_s - exact.p50_s) < 0.02 * exact.p50_s + 0.01
+
+
+def test_plans_of_verdicts_and_claims_are_one_pass(spark):
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        plan = lambda name: q.QUERIES[name](spark, D)._jdf.queryExecution().executedPlan().toString()
+        assert plan("cl2_claim_w2d").count("Exchange hashpartitioning") == 1
+        j3 = plan("j3_verdicts")
+        assert j3.count("Exchange hashpartitioning") <= 8 and j3.count("FileScan") <= 5
+    finally:
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+
+
+def test_no_query_has_a_nested_loop_or_a_single_window(spark):
+    for name in ("k3_fifo", "k12_tiered", "m22_hits_vs_traffic", "k11_tradeoff", "m24_bound", "cl2_ties", "j10_pairs"):
+        plan = q.QUERIES[name](spark, D)._jdf.queryExecution().executedPlan().toString()
+        assert "CartesianProduct" not in plan and "BroadcastNestedLoopJoin" not in plan, name
