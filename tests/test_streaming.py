@@ -361,3 +361,22 @@ def test_observed_metrics(spark):
     seen, watch = observe.counted(rows, "fid")
     seen.write.format("noop").mode("overwrite").save()
     assert watch.get == {"rows": 50, "without_id": 0}
+
+
+def test_generations_hand_over_without_a_pause(spark, tmp_path):
+    schedule = (shards.Interval(0, 100, 2), shards.Interval(100, None, 6))
+    there, now = [1, 2], [50]
+    make = lambda n: Engine(spark, str(tmp_path / f"g{n}"), StreamSpec(), lambda: primaries(spark, there), query=f"g{n}", ledger=str(tmp_path / "ledger"), schedule=schedule, clock=lambda: now[0])
+    both = generations.Generations(make, schedule, "f_ts_us")
+    both.step(small(spark, [(1, 1, 10), (2, 3, 90)]), 0)
+    assert set(both.engines) == {0}
+    now[0] = 10_000_000
+    both.step(small(spark, [(3, 1, 9_000_000), (1, 1, 10)]), 1)  # the old one still gets its repeats
+    assert set(both.engines) == {0, 1} and both.end_drained(99) == set()
+    assert both.end_drained(100) == set()  # an event still waits in it
+    there.append(3)
+    now[0] = 20_000_000
+    both.sweep()
+    assert both.end_drained(100) == {0}
+    both.step(small(spark, [(3, 1, 9_000_000), (4, 2, 9_500_000)]), 2)
+    assert sorted((r.fid, r.generation) for r in both.output().collect()) == [(1, 0), (2, 0), (3, 1), (4, 1)]
