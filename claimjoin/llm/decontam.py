@@ -34,7 +34,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import doc_key, text_hash, written
+from .common import doc_key, freeing, text_hash, written
 
 INDEX_BYTES = 32 << 20
 BLOCK_ITEMS = 16
@@ -227,12 +227,12 @@ def leaks(docs: DataFrame, items: DataFrame, threshold: float = 0.5, question_mi
     total = items.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()[0]
     shards = 1 if total <= index_bytes else 2 * -(-total // index_bytes)
     rows = docs.select(F.col("doc_id").cast("long"), F.coalesce("text", F.lit("")).alias("text"))
-    find = lambda index: rows.mapInArrow(_searched(spark.sparkContext.broadcast(index), threshold, question_min, answer_min), SCHEMA)
+    find = lambda index: rows.mapInArrow(freeing(_searched(spark.sparkContext.broadcast(index), threshold, question_min, answer_min)), SCHEMA)
     if shards == 1:
         return find(build_index([tuple(r) for r in items.collect()]))  # bounded by index_bytes
     dealt = items.withColumn("shard", F.pmod(F.xxhash64("item_id", "text"), F.lit(shards)).cast("int"))
-    size = dealt.select("text").mapInArrow(_measured, "n long").where("n > 0").agg(F.count("*"), F.avg("n"), F.max("n")).first()
-    by_word = dealt.select("shard", "text").mapInArrow(_counted, "shard int, word string").groupBy("word", "shard").agg(F.count("*").alias("n"))
+    size = dealt.select("text").mapInArrow(freeing(_measured), "n long").where("n > 0").agg(F.count("*"), F.avg("n"), F.max("n")).first()
+    by_word = dealt.select("shard", "text").mapInArrow(freeing(_counted), "shard int, word string").groupBy("word", "shard").agg(F.count("*").alias("n"))
     known = written(by_word.withColumn("all", F.sum("n").over(Window.partitionBy("word"))), "decontam-words")
     found = None
     for s in range(shards):

@@ -43,7 +43,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import as_binary, chunks, doc_key, text_hash, written
+from .common import as_binary, chunks, doc_key, freeing, text_hash, written
 from .rolling import Spans, mix
 
 SHINGLE = 5
@@ -102,7 +102,8 @@ def sample_rates(similarity: float, recall: float) -> tuple[float, float, int]:
     worst ``s`` (found by adding up the binomial) to the given recall.
     """
     need = -math.log(1 - recall)
-    both = similarity * similarity / (2 - similarity) ** 2 * 1.0  # two tokens of samples that differ by the sizes
+    # samples differ by the sizes too: at worst they share similarity of 2 - similarity, in both tokens of a path
+    both = (similarity / (2 - similarity)) ** 2
     return need / (0.575 * similarity), need / (0.24 * similarity), math.ceil(1.15 * need / -math.log(1 - both))
 
 
@@ -296,7 +297,7 @@ def loose_edges(sets: DataFrame, rows: DataFrame, similarity: float, bucket: int
     def compared(level: DataFrame) -> DataFrame:
         small = level.where(F.col("members") <= bucket).select("set", "b").join(carried.hint("merge"), "set")
         dealt = _dealt(small.withColumn("part", F.lit(0)).withColumn("side", F.lit(0)).withColumn("root", F.col("set")), "b", ["set", "size", "sketch", "root"])
-        return dealt.mapInPandas(_bucket_edges(similarity), edge_row)
+        return dealt.mapInPandas(freeing(_bucket_edges(similarity)), edge_row)
 
     def remaining(level: DataFrame, sampled: DataFrame, share: float) -> DataFrame:
         hot = level.where(F.col("members") > bucket).groupBy("set").agg(F.count("*").alias("_hot"))
@@ -309,19 +310,19 @@ def loose_edges(sets: DataFrame, rows: DataFrame, similarity: float, bucket: int
     second = met(dense.select("set", F.explode("c2").alias("b")))
     found = found.unionByName(compared(second))
     hardest = remaining(second, dense.select("set", "c2", F.size("c2").alias("_n")), SPLIT[1])
-    third = met(hardest.select("set", "c2").mapInArrow(_paths(paths), "set long, b long"))
+    third = met(hardest.select("set", "c2").mapInArrow(freeing(_paths(paths)), "set long, b long"))
     found = found.unionByName(compared(third))
     big = third.where(F.col("members") > bucket)
     listed = big.join(big.groupBy("b").agg(F.min("set").alias("pivot")), "b").where("set <> pivot").select("set", "pivot").distinct()
     listed = listed.join(carried, "set").join(sets.select(F.col("set").alias("pivot"), F.col("size").alias("p_size"), F.col("sketch").alias("p_sketch")), "pivot")
-    found = found.unionByName(listed.mapInPandas(_pivot_edges(similarity), edge_row))
+    found = found.unionByName(listed.mapInPandas(freeing(_pivot_edges(similarity)), edge_row))
     roots = components(found, "jaccard-first")
     placed = big.join(roots.select(F.col("node").alias("set"), "root"), "set", "left").withColumn("root", F.coalesce("root", "set"))
     mixed = placed.groupBy("b").agg(F.min("root").alias("_x"), F.max("root").alias("_y")).where("_x <> _y").select("b")
     mixed = written(placed.join(mixed, "b").withColumn("_blocks", F.ceil(F.col("members") / block).cast("int")), "jaccard-mixed")
     if mixed.isEmpty():
         return roots
-    last = _dealt(_block_pairs(mixed.join(carried, "set"), "_blocks"), "b", ["set", "size", "sketch", "root"]).mapInPandas(_bucket_edges(similarity), edge_row)
+    last = _dealt(_block_pairs(mixed.join(carried, "set"), "_blocks"), "b", ["set", "size", "sketch", "root"]).mapInPandas(freeing(_bucket_edges(similarity)), edge_row)
     return components(last.unionByName(roots.select(F.col("node").alias("a"), F.col("root").alias("b"))), "jaccard-loose")
 
 
@@ -456,7 +457,7 @@ def near_classes(docs: DataFrame, similarity: float = 0.8, recall: float = 0.999
     """
     rate1, rate2, paths = sample_rates(similarity, recall)
     texts = docs.select(doc_key().alias("key"), text_hash().alias("th"), F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).cast("binary").alias("_text"))
-    rows = written(texts.mapInArrow(_sets((rate1, rate2)), SET_ROW), "jaccard-sets")
+    rows = written(texts.mapInArrow(freeing(_sets((rate1, rate2))), SET_ROW), "jaccard-sets")
     members = rows.select("key", "th", "doc_id", "sig1", "sig2", "size")
     sets = rows.where("size > 0").groupBy("sig1", "sig2").agg(F.count("*").alias("copies"), F.min(F.struct("key", "th", "size", "sketch", "c1")).alias("x"))
     sets = written(sets.select(F.monotonically_increasing_id().alias("set"), "sig1", "sig2", "copies", "x.*"), "jaccard-distinct")
@@ -467,7 +468,7 @@ def near_classes(docs: DataFrame, similarity: float = 0.8, recall: float = 0.999
     content = written(content.select(F.col("node").alias("set"), "root", "copies", "data"), "jaccard-content")
     blocks = content.groupBy("root").agg(F.greatest(F.ceil(F.count("*") / block), F.ceil(F.sum(F.length("data")) / BLOCK_BYTES)).cast("int").alias("_blocks"))
     dealt = _dealt(_block_pairs(content.join(blocks, "root"), "_blocks"), "root", ["set", "copies", "data"])
-    exact = written(dealt.mapInPandas(_exact(similarity), "a long, b long, links long"), "jaccard-exact")
+    exact = written(dealt.mapInPandas(freeing(_exact(similarity)), "a long, b long, links long"), "jaccard-exact")
     links = exact.where("links > 0").groupBy(F.col("a").alias("set")).agg(F.sum("links").alias("others"))
     classes = components(exact.where("links = 0").select("a", "b"), "jaccard-classes")
     of_set = sets.select("sig1", "sig2", "set", "copies", "key", "th").join(links, "set", "left").join(classes.withColumnRenamed("node", "set"), "set", "left")

@@ -34,7 +34,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import as_binary, chunks, written
+from .common import as_binary, chunks, freeing, written
 
 SLOTS = 1 << 14
 TEXT_WEIGHT = 60.0
@@ -80,7 +80,7 @@ def train(labelled: DataFrame, sample_rows: int = 2000) -> tuple[list[str], np.n
     drawn = F.xxhash64(*[F.col(c) for c in labelled.columns if c != "lang"])
     some = labelled.withColumn("_h", drawn).where(F.pmod("_h", F.lit(1_000_000)) < share * 1_000_000)
     sample = some.withColumn("_rank", F.row_number().over(Window.partitionBy("lang").orderBy("_h"))).where(F.col("_rank") <= sample_rows)
-    rows = sample.select("lang", F.col("text").cast("binary")).mapInArrow(_counted, "lang string, slot int, n long").groupBy("lang", "slot").agg(F.sum("n").alias("n")).toPandas()
+    rows = sample.select("lang", F.col("text").cast("binary")).mapInArrow(freeing(_counted), "lang string, slot int, n long").groupBy("lang", "slot").agg(F.sum("n").alias("n")).toPandas()
     table = np.full((SLOTS, len(langs)), 0.5)
     table[rows["slot"].to_numpy(np.int64), rows["lang"].map({x: k for k, x in enumerate(langs)}).to_numpy(np.int64)] += rows["n"].to_numpy(float)
     return langs, np.log(table / table.sum(axis=0)).astype(np.float32)
@@ -131,7 +131,7 @@ def identify(docs: DataFrame, model: tuple[Sequence[str], np.ndarray], *, key: C
     if not langs:
         return rows.select("doc_id", none.alias("lang_pred"), F.lit(0.0).alias("posterior"), none.alias("text_lang"), F.lit(False).alias("accepted"))
     shared = spark.sparkContext.broadcast(table)  # SLOTS x languages, whatever the corpus
-    slim = written(rows.mapInArrow(_scored(shared, len(langs)), "doc_id long, host string, declared string, suffix string, domain string, text_ll array<double>, has_letter boolean"), "langid-text")
+    slim = written(rows.mapInArrow(freeing(_scored(shared, len(langs))), "doc_id long, host string, declared string, suffix string, domain string, text_ll array<double>, has_letter boolean"), "langid-text")
     verdict = F.array_position("text_ll", F.array_max("text_ll")).cast("int") - 1
     judged = slim.withColumn("best", verdict)
     # every level of evidence in one small aggregate: counts by text verdict

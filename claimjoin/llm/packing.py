@@ -25,17 +25,17 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import written
+from .common import freeing, written
 
-#: Entries of the per-process piece cache; a full cache starts anew.
-CACHE_ENTRIES = 400_000
+#: Entries of a process's piece cache, some 10 MB; a full cache starts anew.
+CACHE_ENTRIES = 1 << 16
 #: Texts with these go through the tokenizer whole: marker strings, characters
 #: that Python and the tokenizer separate differently, and context-cased letters.
 _WHOLE = re.compile("<\\||[\x1c-\x1fΣİ]")
 #: Pieces of these characters only are split here as the pre-tokenizer splits them; all others go to it.
 _PLAIN = re.compile("[!-~\u00c0-\u024f]+")
-_PARTS = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[^\W\d_]+|\d|(?:[^\w]|_)+")
 _ENCODERS: dict[str, "Encoder"] = {}
+_PARTS = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[^\W\d_]+|\d|(?:[^\w]|_)+")
 
 
 def _byte_letters() -> dict[int, str]:
@@ -92,17 +92,12 @@ class Encoder:
         return [next(whole) if s is None else b"".join(map(cache.__getitem__, s)) for s in split]
 
 
-def encoder(path: str) -> Encoder:
-    if path not in _ENCODERS:
-        _ENCODERS[path] = Encoder(path)
-    return _ENCODERS[path]
-
-
 def _pieces(find_path: Callable[[], str], capacity: int, end_id: int):
     end = np.asarray([end_id], "<u4").tobytes()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        enc = encoder(find_path())
+        path = find_path()
+        enc = _ENCODERS.get(path) or _ENCODERS.setdefault(path, Encoder(path))
         for batch in batches:
             ids, texts = batch.column(0).to_pylist(), batch.column(1)
             out: list[tuple] = []
@@ -124,7 +119,7 @@ def token_pieces(docs: DataFrame, find_path: Callable[[], str], capacity: int =
     ``find_path`` gives the vocabulary file's place on the machine that runs it.
     """
     rows = docs.select(F.col("doc_id").cast("long"), F.coalesce("text", F.lit("")).alias("text"))
-    return rows.mapInArrow(_pieces(find_path, capacity, end_id), "doc_id long, piece int, start long, length long, ids_crc32 long")
+    return rows.mapInArrow(freeing(_pieces(find_path, capacity, end_id)), "doc_id long, piece int, start long, length long, ids_crc32 long")
 
 
 def best_fit_decreasing(lengths: np.ndarray, capacity: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -200,7 +195,7 @@ def pack(pieces: DataFrame, capacity: int = 4096, nearly_full: float = 0.995, fa
     parts = max(1, -(-items.count() // part_items))
     placed, level = None, 1
     while True:
-        now = written(items.repartition(parts, F.xxhash64("item")).mapInPandas(_round(capacity, level, block), schema), "pack-round")
+        now = written(items.repartition(parts, F.xxhash64("item")).mapInPandas(freeing(_round(capacity, level, block)), schema), "pack-round")
         move = now.select("item", "bin", "at")
         if placed is None:
             placed = move

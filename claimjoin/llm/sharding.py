@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import doc_key, written
+from .common import doc_key, freeing, written
 
 PROBES = 64
 LEAST, MOST = -(1 << 63), (1 << 63) - 1
@@ -87,7 +87,7 @@ def split_points(rows: DataFrame, targets: dict[int, list[float]], placed: np.nd
                 probes.setdefault(at[0], set()).update(range(low + step, high, step))
                 probes[at[0]].add(high)
         sorted_probes = {lane: np.array(sorted(p), np.int64) for lane, p in probes.items()}
-        found = rows.mapInArrow(_counted(placed, cut, sorted_probes), "lane long, probe long, bytes long").groupBy("lane", "probe").agg(F.sum("bytes").alias("bytes")).collect()  # one row a probe
+        found = rows.mapInArrow(freeing(_counted(placed, cut, sorted_probes)), "lane long, probe long, bytes long").groupBy("lane", "probe").agg(F.sum("bytes").alias("bytes")).collect()  # one row a probe
         for lane, p in sorted_probes.items():
             counts = np.zeros(len(p) + 1)
             for r in found:
@@ -189,7 +189,7 @@ def histogram_shards(docs: DataFrame, n_shards: int = 16, tolerance: float = 0.0
     for n, h in enumerate(cut.tolist()):
         add(n + 1, [s for s, _ in over[h]], [t for _, t in over[h]])
     subs = [1 + int(n_rows * max(0.0, w) / max(1, total) / bin_rows) for w in weights]
-    dealt = rows.mapInArrow(_assigned(placed, cut, segments, subs), out_type)
+    dealt = rows.mapInArrow(freeing(_assigned(placed, cut, segments, subs)), out_type)
     # one row a bin: how many rows stand before it in its shard
     light = dealt.groupBy("shard", "bin").agg(F.count("*").alias("n"))
     before = light.withColumn("before", F.sum("n").over(Window.partitionBy("shard").orderBy("bin").rowsBetween(Window.unboundedPreceding, -1))).select("bin", F.coalesce("before", F.lit(0)).alias("before"))

@@ -31,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import as_binary, chunks, row_key, written
+from .common import as_binary, chunks, freeing, row_key, written
 from .rolling import Spans, mix, window_min
 
 GRAM = 32
@@ -187,10 +187,10 @@ def repeated_spans(docs: DataFrame, width: int = 200) -> DataFrame:
     """Runs ``key, lo, hi`` of bytes covered by a window that also starts elsewhere (runs may overlap)."""
     texts = docs.select(row_key().alias("key"), F.coalesce("text", F.lit("")).cast("binary").alias("data"))
     first = texts.where(F.length("data") >= width)
-    anchors = first.mapInArrow(_anchors(width), ROW)
+    anchors = first.mapInArrow(freeing(_anchors(width)), ROW)
     rows = written(_digit_pass(anchors), "suffix-pass1")
-    blocks = _digit_pass(texts.join(_listed(rows), "key").mapInArrow(_narrowed(width, BLOCK), ROW))
-    single = _digit_pass(texts.join(_listed(blocks), "key").mapInArrow(_narrowed(width, 1), ROW))
+    blocks = _digit_pass(texts.join(_listed(rows), "key").mapInArrow(freeing(_narrowed(width, BLOCK)), ROW))
+    single = _digit_pass(texts.join(_listed(blocks), "key").mapInArrow(freeing(_narrowed(width, 1)), ROW))
     done = [x.where("n > 1").select("key", "lo", (F.col("hi") + width).alias("hi")) for x in (rows, blocks, single)]
     return done[0].unionByName(done[1]).unionByName(done[2])
 
@@ -200,4 +200,4 @@ def remove_repeats(docs: DataFrame, width: int = 200) -> DataFrame:
     spans = repeated_spans(docs, width).groupBy("key").agg(F.collect_list(F.struct("lo", "hi")).alias("spans"))
     texts = docs.select("doc_id", row_key().alias("key"), F.coalesce("text", F.lit("")).cast("binary").alias("data"))
     joined = texts.join(spans, "key", "left").select("doc_id", "data", "spans")
-    return joined.mapInArrow(_cleaned(width), "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    return joined.mapInArrow(freeing(_cleaned(width)), "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
