@@ -29,12 +29,16 @@ def ring(nodes: list[str], vnodes: int = 16) -> list[tuple[int, str]]:
 def assign(hashed: Column, points: list[tuple[int, str]]) -> Column:
     """Node of the first ring point at or after the hash, wrapping round.
 
-    The sorted points are one literal array, searched by the count of points below.
+    A balanced tree of comparisons over the sorted points, on the hash computed once.
     """
-    positions = F.array(*[F.lit(p) for p, _ in points])
-    names = F.array(*[F.lit(n) for _, n in points])
-    below = F.size(F.filter(positions, lambda p: p < hashed))
-    return F.element_at(names, F.when(below == len(points), 1).otherwise(below + 1))
+
+    def search(h: Column, low: int, high: int) -> Column:
+        if low == high:
+            return F.lit(points[low % len(points)][1])
+        middle = (low + high) // 2
+        return F.when(h <= points[middle][0], search(h, low, middle)).otherwise(search(h, middle + 1, high))
+
+    return F.get(F.transform(F.array(hashed), lambda h: search(h, 0, len(points))), F.lit(0))
 
 
 def ring_frame(spark: SparkSession, points: list[tuple[int, str]]) -> DataFrame:
