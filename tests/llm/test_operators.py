@@ -119,6 +119,36 @@ def test_pieces_are_those_of_the_tokenizer_and_bins_are_valid(spark):
     assert len(bins) <= least * 1.1 + 2
 
 
+def test_a_frequent_word_is_merged_once_however_many_rare_ones_pass(monkeypatch):
+    monkeypatch.setattr(packing, "CACHE_ENTRIES", 50)
+    enc = packing.Encoder(vocabulary())
+    ids = enc.batch(["thereabouts"])[0]
+    kept = enc.cache["thereabouts"]
+    for k in range(20):
+        rare = " ".join("".join(RNG.choices("abcdefgh", k=9)) for _ in range(40))
+        assert enc.batch([f"{rare} thereabouts"])[0].endswith(ids)
+    assert enc.cache["thereabouts"] is kept
+
+
+def test_a_word_is_known_beside_any_marks_and_in_any_case():
+    enc = packing.Encoder(vocabulary())
+    enc.batch(["Word, word. (WORD) word"])
+    assert set(enc.cache) == {"word", ",", ".", "(", ")"}
+
+
+def test_ids_of_odd_texts_are_those_of_the_tokenizer():
+    from tokenizers import Tokenizer
+
+    t = Tokenizer.from_file(vocabulary())
+    pools = ["abXY' sStTrReEvVlLmMdD", "'’\"!.,-_()<|>", "0123 ²½٣Ⅷ", "\t\n\r\x0b\x0c\x85\xa0\u3000\u2028\u180e\ufeff", "\x00\x07\x0e\x1b\x7f\x80\x9f\x1c\x1f", "ÀÉñßÿŸłȺƆǅǰɏ×÷ſ", "ɐɔⱥΑΣςжİı中ひ한", "e\u0301\u0323\u1112\u1161\u11a8\u0345\u212a\u2126", "😀\u200d𐐀«»·º"]
+    texts = ["", " ", "\u3000😀\x07", "\xa0\u200b<", "It's we'LL o'clock 'tis ''s"]
+    texts += ["".join(RNG.choice(RNG.choice(some)) for _ in range(RNG.randint(0, 40))) for some in (RNG.sample(pools, RNG.randint(1, 4)) for _ in range(3000))]
+    enc = packing.Encoder(vocabulary())
+    expected = [np.asarray(t.encode(x, add_special_tokens=False).ids, "<u4").tobytes() for x in texts]
+    assert enc.batch(texts) == expected
+    assert [enc.batch([x])[0] for x in texts[:300]] == expected[:300]
+
+
 def test_best_fit_decreasing_is_tight():
     rng = np.random.default_rng(3)
     lengths = rng.integers(1, 4096, 3000)
